@@ -7,7 +7,7 @@ from collections.abc import Callable
 from depkeeper import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, exact_dedup, mixing, quality_rules, simhash
+from . import byte_bpe, exact_dedup, kneser_ney, mixing, quality_rules, secrets_scan, simhash, suffix_dedup, token_counts, url_filter
 from .common import table
 
 MULTI_VOCABULARY = "byte_bpe_multi_50k.tiktoken"
@@ -17,6 +17,37 @@ def multi_vocabulary() -> byte_bpe.Vocabulary:
     return byte_bpe.Vocabulary.read(_tokenizer_assets.path(MULTI_VOCABULARY), _tokenizer_assets.PATTERN)
 
 
+#: The rules of the URL query.
+URL_RULES = [
+    ("com", "/en/", "block"),
+    ("example.com", "/en/7", "allow"),
+    ("net", "/de/", "block"),
+    ("example.net", "/de/8", "block"),
+    ("org", "/es/", "block"),
+]
+
+
+def single_vocabulary() -> byte_bpe.Vocabulary:
+    return byte_bpe.Vocabulary.read(_tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+
+
+def op1(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rules = url_filter.rules_table(spark, URL_RULES)
+    return url_filter.judge_urls(table(spark, sf_dir, "pages"), rules, url_filter.UrlModel.fit(url_filter.labelled_urls()))
+
+
+def op3(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets_scan.secret_report(table(spark, sf_dir, "documents"))
+
+
+def op7(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_counts.context_table(token_counts.length_histogram(table(spark, sf_dir, "documents"), single_vocabulary()))
+
+
+def op8(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return kneser_ney.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.round_trip(table(spark, sf_dir, "documents"), multi_vocabulary())
 
@@ -37,6 +68,10 @@ def op9(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_report(table(spark, sf_dir, "documents"))
 
 
+def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.dedup_report(table(spark, sf_dir, "documents"))
+
+
 OP4_SQL = r"""
 WITH t AS (
   SELECT doc_id, sha256(regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]+', ' ', 'g')) AS text_sha256 FROM documents
@@ -71,11 +106,16 @@ FROM c
 """
 
 _QUERIES = {
+    "op1_url_filter": op1,
     "op2_byte_bpe": op2,
+    "op3_secrets": op3,
     "op4_exact_dedup": op4,
     "op5_quality_rules": op5,
     "op6_simhash_groups": op6,
+    "op7_token_counts": op7,
+    "op8_kneser_ney": op8,
     "op9_mixing": op9,
+    "op10_suffix_dedup": op10,
 }
 _SQL = {"op4_exact_dedup": OP4_SQL, "op9_mixing": OP9_SQL}
 
