@@ -165,7 +165,8 @@ def classify(
     """
     ids = labels.where(trusted).select(F.col(id_col).cast("long").alias("trusted_id")).distinct()
     texts = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).alias("text"))
-    model = train(texts.join(ids, F.col("key") == F.col("trusted_id"), "left_semi"))
+    # Labels grow with the corpus: a merge join at every size.
+    model = train(texts.join(ids.hint("merge"), F.col("key") == F.col("trusted_id"), "left_semi"))
     if model is None:
         model = np.full(SYMBOLS**ORDER, -np.log2(SYMBOLS), "f4")
     scored = materialise(score(docs, model, id_col, text_col, lang_col), "perplexities")
