@@ -213,7 +213,8 @@ def repeated_ranges(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """(doc_id, text_key, first, last): ranges of bytes at which repeated windows start, for the documents that have any."""
     texts = _documents(docs, id_col, text_col)
     families = texts.mapInArrow(_family_rows, _FAMILY)
-    often = families.groupBy("gram").agg(F.count("*").alias("n")).where("n > 1").select("gram")
+    # Written first, so that the join below has nothing but exchanges under it, whose large partitions are split.
+    often = materialise(families.groupBy("gram").agg(F.count("*").alias("n")).where("n > 1").select("gram"), "suffix-grams")
     met = materialise(families.join(often, "gram"), "suffix-families")
     contexts = materialise(
         met.groupBy("gram", "context").agg(F.count("*").alias("copies"), F.min(F.struct("doc_id", "text_key", "start", "windows")).alias("one")), "suffix-contexts"
