@@ -198,8 +198,9 @@ def similar_links(prints: DataFrame, nodes: DataFrame, lanes: int, most: int) ->
 
 def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, lanes: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: doc_id, component_id; texts link if their fingerprints say that their shingles' similarity is at least this."""
-    cosine = 2 * similarity / (1 + similarity)
-    most = int(np.arccos(cosine) / np.pi * 64 * lanes)
+    bits = 64 * lanes
+    share = np.arccos(2 * similarity / (1 + similarity)) / np.pi
+    most = int(share * bits + np.sqrt(bits * share * (1 - share)))  # what such a pair differs in on average, and one standard deviation
     schema = "id long, " + ", ".join(f"{c} long" for c in _lanes(lanes)) + ", blocks array<long>"
     prints = materialise(docs.select(F.col(id_col).cast("long"), F.col(text_col)).mapInArrow(_print_blocks(shingle, lanes), schema), "simhash")
     nodes = materialise(_nodes(prints, lanes), "simhash-nodes")
