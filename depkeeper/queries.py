@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from . import consumers, metrics, oracle, relation
+from . import consumers, experiments, metrics, oracle, relation
 from .covers import Covers, bits
 from .engines import SparkEngine, local_engine
 from .maintain import Options, ablation_grid, bootstrap, discover_hybrid, discover_induction, discover_levelwise
@@ -395,6 +395,8 @@ SELECT batch_id, user_id, CASE WHEN had THEN was END AS was, CASE WHEN has THEN
     add("fd_delta", fd_delta, f"WITH x AS ({before}), y AS ({after}) SELECT *, 'appeared' AS change FROM (SELECT * FROM y EXCEPT ALL SELECT * FROM x) UNION ALL SELECT *, 'vanished' AS change FROM (SELECT * FROM x EXCEPT ALL SELECT * FROM y)")
     add("fd_timeline", fd_timeline)
     add("ablation_counters", ablation_counters)
+    add("flips_by_batch_size", experiments.flips_by_batch_size)
+    add("flips_by_order", experiments.flips_by_order)
     x = WORKLOADS["W2s"]
     add("history_profile", history_profile, f"SELECT CASE WHEN 389 * j % 1000 < {x.p_ins} THEN 'I' WHEN 389 * j % 1000 < {x.p_ins + x.p_del} THEN 'D' ELSE 'U' END AS op, count(*) AS n FROM range({x.ops}) t(j) GROUP BY 1")
     return q, s

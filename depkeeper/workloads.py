@@ -70,6 +70,12 @@ def lines(spark, sf_dir):
     return df, [*line, "p_name", "p_brand", "p_type", "p_size", "p_retailprice", "s_nationkey", "s_acctbal"], line
 
 
+def lines_narrow(spark, sf_dir):
+    """7 columns of line items with part and supplier, at full length."""
+    df, _, line = lines(spark, sf_dir)
+    return df, "l_orderkey l_partkey l_suppkey l_returnflag l_linestatus p_brand s_nationkey".split(), line
+
+
 def events(spark, sf_dir):
     return table(spark, sf_dir, "events"), table(spark, sf_dir, "events").columns, ["event_id"]
 
@@ -100,6 +106,7 @@ WORKLOADS = {
     "W4": Workload(orders_wide, 12_451, 12_614, 961, 0, "single"),
     "W4n": Workload(orders_narrow, 1245, 2000, 961, 0, "single, narrow"),
     "W5": Workload(lines, 550_000, 25_470, 618, 37, "artist"),
+    "W5n": Workload(lines_narrow, 550_000, 25_470, 618, 37, "artist, narrow"),
     "W6": Workload(events, 1054, 10_000, 1000, 0, "claims"),
     "W1s": Workload(supplier_geo, 62, 800, 43, 2),
     "W2s": Workload(customer_geo, 1000, 5000, 10, 6),
