@@ -58,6 +58,12 @@ def orders_wide(spark, sf_dir):
     return df.withColumns(more), cols, ["o_orderkey"]
 
 
+def orders_medium(spark, sf_dir):
+    """The 19 of them that are not made from numbers of the same row."""
+    df, cols, order = orders_wide(spark, sf_dir)
+    return df, [c for c in cols if not c.startswith(("price_", "acct_", "order_7", "cust_10", "o_orderdate_t"))], order
+
+
 def orders_narrow(spark, sf_dir):
     df = table(spark, sf_dir, "orders").join(table(spark, sf_dir, "customer"), F.col("o_custkey") == F.col("c_custkey"))
     return df, [*table(spark, sf_dir, "orders").columns, "c_mktsegment"], ["o_orderkey"]
@@ -104,6 +110,7 @@ WORKLOADS = {
     "W2": Workload(customer_geo, 1600, 10_000, 10, 6, "disease"),
     "W3": Workload(wide_star, 3655, 5647, 649, 5, "actor"),
     "W4": Workload(orders_wide, 12_451, 12_614, 961, 0, "single"),
+    "W4m": Workload(orders_medium, 12_451, 12_614, 961, 0, "single, 19 columns"),
     "W4n": Workload(orders_narrow, 1245, 2000, 961, 0, "single, narrow"),
     "W5": Workload(lines, 550_000, 25_470, 618, 37, "artist"),
     "W5n": Workload(lines_narrow, 550_000, 25_470, 618, 37, "artist, narrow"),
