@@ -123,6 +123,28 @@ class Maintainer:
             self._done[batch_id] = out
         return out
 
+    # Tables ---------------------------------------------------------------
+
+    def tables(self, spark) -> dict:
+        """positive_cover, negative_cover (with a pair of proof where one is known) and fd_changes, as DataFrames of the state now."""
+        from .metrics import fd_changes
+        from .relation import fds_frame
+
+        spec = self.spec
+        rows = [(",".join(spec.names(lhs)), spec.columns[rhs], lhs.bit_count(), *self.covers.witness.get((lhs, rhs), (None, None))) for lhs, rhs in self.covers.neg]
+        neg = spark.createDataFrame(rows, "lhs string, rhs string, arity int, rid_a long, rid_b long")
+        return {"positive_cover": fds_frame(spark, spec, self.covers.pos), "negative_cover": neg, "fd_changes": fd_changes(spark, self)}
+
+    def register_views(self, spark) -> None:
+        """The same as temporary views for SQL."""
+        for name, df in self.tables(spark).items():
+            df.createOrReplaceTempView(name)
+
+    def save(self, spark, path: str) -> None:
+        """Writes the minimal dependencies and, last, the number of the batch they belong to; a maintainer can be started from them (``load_fds``)."""
+        self.tables(spark)["positive_cover"].write.mode("overwrite").parquet(f"{path}/positive_cover/batch={self.batch_id}")
+        spark.createDataFrame([(self.batch_id,)], "batch_id long").write.mode("overwrite").parquet(f"{path}/committed")
+
     # Inserts --------------------------------------------------------------
 
     def _inserts(self, first_new: int) -> None:
@@ -264,6 +286,13 @@ def discover_induction(spec: RelationSpec, agree_sets: Iterable[int]) -> CoverTr
     return positive_from_agree_sets(spec.m, agree_sets)
 
 
+def load_fds(spark, path: str, spec: RelationSpec) -> set[Fd]:
+    """The minimal dependencies of the last batch that was saved as a whole."""
+    batch = spark.read.parquet(f"{path}/committed").first()[0]
+    rows = spark.read.parquet(f"{path}/positive_cover/batch={batch}").collect()
+    return {(spec.mask(*filter(None, r.lhs.split(","))), spec.columns.index(r.rhs)) for r in rows}
+
+
 def bootstrap(spec: RelationSpec, engine, options: Options | None = None, fds: Iterable[Fd] | None = None) -> Maintainer:
     """A maintainer from given minimal dependencies, or from a static discovery, whose pairs of proof it takes over."""
     if fds is not None:

@@ -160,3 +160,24 @@ def fd_error(df: DataFrame, lhs: list[str], rhs: str) -> DataFrame:
     sizes = df.groupBy(*lhs, rhs).agg(F.count("*").alias("n"))
     groups = sizes.groupBy(*lhs).agg(F.sum("n").alias("all"), F.max("n").alias("most"))
     return groups.agg(F.coalesce(F.sum("all"), F.lit(0)).alias("n_rows"), F.coalesce(F.sum(F.col("all") - F.col("most")), F.lit(0)).alias("to_drop"))
+
+
+def lattice_report(df: DataFrame, columns: list[str]) -> DataFrame:
+    """(lhs, rhs, status) of every annotation of a small lattice: "trivial", "valid", "minimal", "invalid" or "maximal non-dependency", from one CUBE."""
+    m = len(columns)
+    flag = F.grouping_id()
+    sizes = df.cube(*columns).agg(flag.alias("g")).groupBy("g").agg(F.count("*").alias("n"))
+    n = {(1 << m) - 1 & ~int(f"{r.g:0{m}b}"[::-1], 2): r.n for r in sizes.collect()}  # 2**m rows
+    valid = {(x, r) for x in n for r in range(m) if n[x] == n[x | 1 << r]}
+    rows = []
+    for x in n:
+        for r in range(m):
+            if x >> r & 1:
+                status = "trivial"
+            elif (x, r) in valid:
+                status = "valid" if any((x ^ 1 << i, r) in valid for i in bits(x)) else "minimal"
+            else:
+                wider = [(x | 1 << i, r) for i in range(m) if i != r and not x >> i & 1]
+                status = "maximal non-dependency" if all(w in valid for w in wider) else "invalid"
+            rows.append((",".join(c for i, c in enumerate(columns) if x >> i & 1), columns[r], status))
+    return df.sparkSession.createDataFrame(rows, "lhs string, rhs string, status string")

@@ -135,3 +135,24 @@ def test_fd_error(spark):
     df = spark.createDataFrame([(1, "a"), (1, "a"), (1, "b"), (2, "c")], "x int, y string")
     assert tuple(validate.fd_error(df, ["x"], "y").first()) == (4, 1)
     assert [tuple(r) for r in validate.violating_groups(df, ["x"], "y").collect()] == [(1, 2, 3)]
+
+
+def test_lattice(spark):
+    df = spark.createDataFrame(list(PEOPLE.values()), "f string, l string, z long, c string")
+    report = {(r.lhs.replace(",", ""), r.rhs): r.status for r in validate.lattice_report(df, list("flzc")).collect()}
+    assert len(report) == 16 * 4
+    assert {f"{a}>{b}" for (a, b), s in report.items() if s == "minimal"} == {"l>f", "z>f", "z>c", "fc>z", "lc>z"}
+    assert {f"{a}>{b}" for (a, b), s in report.items() if s == "maximal non-dependency"} == {"fzc>l", "fl>z", "fl>c", "c>f", "c>z"}
+
+
+def test_views_and_restart(spark, tmp_path):
+    from depkeeper.maintain import Maintainer, load_fds
+
+    keeper = bootstrap(SPEC, LocalEngine(SPEC, list(PEOPLE.values()), list(PEOPLE)))
+    keeper.apply_batch([("Marie", "Scott", 14467, "Potsdam")], [], keys=[5])
+    keeper.register_views(spark)
+    assert spark.sql("SELECT count(*) FROM positive_cover").first()[0] == len(keeper.covers.pos)
+    assert spark.sql("SELECT count(*) FROM negative_cover").first()[0] == len(keeper.covers.neg)
+    keeper.save(spark, str(tmp_path))
+    again = Maintainer(SPEC, keeper.engine, load_fds(spark, str(tmp_path), SPEC))
+    assert set(again.covers.pos) == set(keeper.covers.pos) and set(again.covers.neg) == set(keeper.covers.neg)

@@ -46,3 +46,18 @@ def test_change_schema_reads_batches(spark, tmp_path):
     put(tmp_path / "in", "1.json", [{"seq": 1, "op": "I", "key": 1, "after": as_row(PEOPLE[1])}])
     df = read_changes(spark, str(tmp_path / "in"), "json", ROW)
     assert df.schema == change_schema(ROW) and df.select(F.col("after.c")).first().c == "Potsdam"
+
+
+def test_counters_of_fixed_dependencies(spark, tmp_path):
+    provider = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(provider)
+    spark.conf.set(provider, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        cells = [{"fd": "z>c", "key": "1", "value": v, "sign": s} for v, s in (("a", 1), ("a", 1), ("b", 1), ("b", -1))] + [{"fd": "z>c", "key": "2", "value": v, "sign": 1} for v in "ab"]
+        put(tmp_path / "in", "1.json", cells)
+        df = spark.readStream.schema("fd string, key string, value string, sign int").json(str(tmp_path / "in"))
+        out = streaming.GroupCounter().apply(df)
+        out.writeStream.format("memory").queryName("counters").outputMode("update").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start().awaitTermination()
+        assert {(r.key, r.n_values) for r in spark.table("counters").collect()} == {("1", 1), ("2", 2)}
+    finally:
+        spark.conf.set(provider, before)
