@@ -170,11 +170,11 @@ def classify(
     if model is None:
         model = np.full(SYMBOLS**ORDER, -np.log2(SYMBOLS), "f4")
     scored = materialise(score(docs, model, id_col, text_col, lang_col), "perplexities")
-    limits = _quantiles(scored.join(ids, F.col("doc_id") == F.col("trusted_id"), "left_semi"), share)
+    limits = materialise(_quantiles(scored.join(ids, F.col("doc_id") == F.col("trusted_id"), "left_semi"), share), "perplexity-limits")
     own = limits.where("not all_langs").select(F.col("lang").alias("of"), "limit_bits")
-    everyone = limits.where("all_langs").select(F.col("limit_bits").alias("any_bits"))
-    rows = scored.join(own, F.col("lang").eqNullSafe(F.col("of")), "left").join(F.broadcast(everyone), F.lit(True), "left")  # one row
-    limit = F.coalesce("limit_bits", "any_bits") + margin_bits + short_bits / F.sqrt(F.greatest("n_grams", F.lit(1)))
+    everyone = limits.where("all_langs").first()  # one number
+    rows = scored.join(own, F.col("lang").eqNullSafe(F.col("of")), "left")
+    limit = F.coalesce(F.col("limit_bits"), F.lit(everyone.limit_bits if everyone else None).cast("double")) + margin_bits + short_bits / F.sqrt(F.greatest("n_grams", F.lit(1)))
     return rows.select(
         "doc_id", "lang", "n_grams", F.pow(F.lit(2.0), "bits").alias("perplexity"), F.pow(F.lit(2.0), limit).alias("threshold"), (F.col("bits").isNull() | F.coalesce(F.col("bits") <= limit, F.lit(False))).alias("kept")
     )

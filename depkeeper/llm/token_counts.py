@@ -49,10 +49,9 @@ def context_table(histogram: DataFrame) -> DataFrame:
 
 def answers(table: DataFrame, limits: list[int]) -> DataFrame:
     """(context, docs_over, truncated_tokens, total_tokens) for any context limits, from ``context_table``: a few sums each."""
-    asked = table.sparkSession.createDataFrame([(int(x),) for x in limits], "context long")
     over = F.col("n_tokens") > F.col("context")
     return (
-        table.crossJoin(F.broadcast(asked))  # the limits asked for are a handful
+        table.withColumn("context", F.explode(F.array(*(F.lit(int(x)).cast("long") for x in limits))))  # the limits asked for are a handful
         .groupBy("context")
         .agg(
             F.sum(F.when(over, F.col("n_docs")).otherwise(0)).alias("docs_over"),
