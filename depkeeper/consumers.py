@@ -78,6 +78,11 @@ def fds_as_of(timeline: DataFrame, batch_id: int) -> DataFrame:
     return timeline.where((F.col("valid_from") <= batch_id) & (F.col("valid_to") > batch_id)).select("lhs", "rhs")
 
 
+def fds_as_of_each(timeline: DataFrame, points: DataFrame) -> DataFrame:
+    """(columns of points, lhs, rhs): what held at each point's ``batch_id``, by a join on ranges."""
+    return points.join(timeline, F.col("batch_id").between(F.col("valid_from"), F.col("valid_to") - 1)).select(*points.columns, "lhs", "rhs")
+
+
 def interesting(timeline: DataFrame, batches: int, min_share: float = 0.9, max_arity: int = 2) -> DataFrame:
     """Dependencies with few columns on the left that were valid in most batches."""
     life = timeline.groupBy("lhs", "rhs").agg(F.sum("lifetime").alias("lifetime"))

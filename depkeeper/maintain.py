@@ -75,18 +75,27 @@ class Maintainer:
     def __init__(self, spec: RelationSpec, engine, positive: Iterable[Fd], options: Options | None = None):
         self.spec, self.engine, self.options = spec, engine, options or Options()
         self.covers = Covers(spec.m, positive)
+        self.initial = set(self.covers.pos)
         self.log: list[BatchResult] = []
         self.batch_id = 0
         self._random = random.Random(self.options.seed)
         self._done: dict[int, BatchResult] = {}
         self._skipped = 0
+        self._touched = (1 << spec.m) - 1
+
+    def _affected(self, level: dict[int, int]) -> dict[int, int]:
+        """The candidates with a column that the batch touched."""
+        out = {lhs: rhs if lhs & self._touched else rhs & self._touched for lhs, rhs in level.items()}
+        return {lhs: rhs for lhs, rhs in out.items() if rhs}
 
     # A batch --------------------------------------------------------------
 
-    def apply_batch(self, inserts: Iterable[tuple], delete_keys: Iterable, batch_id: int | None = None, keys: Iterable | None = None) -> BatchResult:
+    def apply_batch(self, inserts: Iterable[tuple], delete_keys: Iterable, batch_id: int | None = None, keys: Iterable | None = None, touched: int | None = None) -> BatchResult:
         """Takes a batch's net inserts and deletes; a batch id that was applied before returns what it returned then.
 
         keys: what later deletes name the inserted rows by, else the key column's values.
+        touched: the columns whose values changed, if the batch has updates only (``sources.changes.touched_columns``):
+        a dependency with none of them keeps the values it had, row by row, so it is not looked at.
         """
         if batch_id is not None and batch_id in self._done:
             return self._done[batch_id]
@@ -96,6 +105,8 @@ class Maintainer:
         counted = dict(self.engine.counters) | {"flips": self.covers.flips, "skipped": self._skipped}
         o = self.options
         first_new = None
+        in_place = touched is not None and o.order == "deletes_first" and o.delete_view == "post_batch"
+        self._touched = touched if in_place else (1 << self.spec.m) - 1
         if o.order == "inserts_first":
             held = self.engine.insert(inserts, keys) if inserts else None
             if held is not None:
@@ -151,7 +162,7 @@ class Maintainer:
         o, covers = self.options, self.covers
         unchecked = lambda lhs: not any(k & lhs == k for k in o.keys)
         for size in range(self.spec.m):
-            level = {lhs: rhs for lhs, rhs in covers.pos.level(size).items() if unchecked(lhs)}
+            level = self._affected({lhs: rhs for lhs, rhs in covers.pos.level(size).items() if unchecked(lhs)})
             if not level:
                 continue
             asked = sum(x.bit_count() for x in level.values())
@@ -196,7 +207,7 @@ class Maintainer:
         o, covers = self.options, self.covers
         covers.witness = {fd: p for fd, p in covers.witness.items() if p[0] not in dead and p[1] not in dead}
         for size in range(self.spec.m - 1, -1, -1):
-            level = covers.neg.level(size)
+            level = self._affected(covers.neg.level(size))
             if o.validation_pruning:
                 open_ = {lhs: sum(1 << r for r in bits(rhs) if (lhs, r) not in covers.witness) for lhs, rhs in level.items()}
                 self._skipped += sum(x.bit_count() for x in level.values()) - sum(x.bit_count() for x in open_.values())

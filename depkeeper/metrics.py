@@ -13,10 +13,12 @@ def batch_log(spark: SparkSession, maintainer: Maintainer, config: str = "all")
     return spark.createDataFrame(rows, "config string, relation string, batch_id long, n_changes long, ms double, appeared long, vanished long, validations long, skipped long, rows_examined long, pairs_compared long, flips long")
 
 
-def fd_changes(spark: SparkSession, maintainer: Maintainer) -> DataFrame:
-    """(batch_id, lhs, rhs, change) as signalled."""
+def fd_changes(spark: SparkSession, maintainer: Maintainer, initial: bool = False) -> DataFrame:
+    """(batch_id, lhs, rhs, change) as signalled; initial: with what held before the first batch, as batch 0."""
     names = maintainer.spec.names
     rows = [(b.batch_id, ",".join(names(lhs)), maintainer.spec.columns[rhs], what) for b in maintainer.log for what, fds in (("appeared", b.appeared), ("vanished", b.vanished)) for lhs, rhs in fds]
+    if initial:
+        rows += [(0, ",".join(names(lhs)), maintainer.spec.columns[rhs], "appeared") for lhs, rhs in maintainer.initial]
     return spark.createDataFrame(rows, "batch_id long, lhs string, rhs string, change string")
 
 

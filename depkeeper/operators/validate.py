@@ -16,8 +16,6 @@ from ..covers import Fd, bits
 
 #: Left sides that one job validates; more are dealt into several jobs.
 GROUPS_A_JOB = 48
-#: Touched keys that are broadcast at most; more meet the rows in a shuffled semi-join.
-BROADCAST_KEYS = 200_000
 
 Witness = tuple[int, int]
 

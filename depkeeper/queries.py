@@ -278,7 +278,7 @@ def fd_delta(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def fd_timeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     keeper = _maintained("W6s", spark, sf_dir, 1000)
-    return consumers.fd_timeline(metrics.fd_changes(spark, keeper), keeper.batch_id)
+    return consumers.fd_timeline(metrics.fd_changes(spark, keeper, initial=True), keeper.batch_id)
 
 
 def ablation_counters(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -37,9 +37,8 @@ class RelationSpec:
         return sum(1 << self.columns.index(n) for n in names)
 
 
-def shared_table(df: DataFrame, name: str) -> DataFrame:
-    """Writes a state table to the folder that all executors share (``spark.checkpoint.dir``) and reads it back: lineage ends there."""
-    spark = df.sparkSession
+def shared_path(spark: SparkSession, name: str) -> str:
+    """A new path in the folder that all executors share (``spark.checkpoint.dir``)."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         known = spark.sparkContext._jsc.sc().getCheckpointDir()
@@ -47,9 +46,14 @@ def shared_table(df: DataFrame, name: str) -> DataFrame:
             spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="depkeeper-"))
             known = spark.sparkContext._jsc.sc().getCheckpointDir()
         root = known.get()
-    path = f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+
+
+def shared_table(df: DataFrame, name: str) -> DataFrame:
+    """Writes a state table to the shared folder and reads it back: lineage ends there."""
+    path = shared_path(df.sparkSession, name)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 #: Longer values are compared by their SHA-256.
@@ -89,7 +93,8 @@ def build_dictionary(df: DataFrame, spec: RelationSpec) -> DataFrame:
     shuffle, and each attribute's values are numbered from their hash parts'
     offsets, so no column's values meet in one task.
     """
-    part = F.pmod(F.xxhash64("attr", "value"), F.lit(256))
+    parts = max(256, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    part = F.pmod(F.xxhash64("attr", "value"), F.lit(parts))
     cells = canonicalise(df, spec).select(F.inline(F.array(*(F.struct(F.lit(i).alias("attr"), F.col(c).alias("value")) for i, c in enumerate(spec.columns)))))
     sizes = cells.groupBy("attr", "value").agg(F.count("*").alias("size")).withColumn("part", part)
     counts = sizes.groupBy("attr", "part").agg(F.count("*").alias("n"))

@@ -53,6 +53,14 @@ def split_updates(net: DataFrame) -> DataFrame:
     return net.select(*keep, F.inline(parts)).where("row is not null")
 
 
+def touched_columns(net: DataFrame, spec: RelationSpec) -> int | None:
+    """The columns in which any change of (before, after) differs, as a mask; None where rows come or go."""
+    differs = [F.max((~F.col(f"before.{c}").eqNullSafe(F.col(f"after.{c}"))).cast("int")).alias(c) for c in spec.columns]
+    whole = F.max((F.col("before").isNull() | F.col("after").isNull()).cast("int")).alias("_whole")
+    row = net.agg(whole, *differs).first()
+    return None if row["_whole"] else sum(1 << i for i, c in enumerate(spec.columns) if row[c])
+
+
 def batch_by_count(changes: DataFrame, size: int) -> DataFrame:
     """Adds batch_id by place in the history, from 0; seq numbers the changes without gaps from 0."""
     return changes.withColumn("batch_id", F.floor(F.col("seq") / size))

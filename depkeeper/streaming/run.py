@@ -23,9 +23,12 @@ def apply_changes(maintainer: Maintainer, changes: DataFrame, batch_id: int, sig
     if batch_id in maintainer._done:
         return maintainer._done[batch_id]
     net = collapse(changes).collect()
+    spec = maintainer.spec
+    in_place = all(r.before is not None and r.after is not None for r in net)
+    touched = sum(1 << i for i, c in enumerate(spec.columns) if any(r.before[c] != r.after[c] for r in net)) if in_place else None
     ins = [r for r in net if r.after is not None]
     gone = [r.key for r in net if r.before is not None]
-    out = maintainer.apply_batch([tuple(r.after[c] for c in maintainer.spec.columns) for r in ins], gone, batch_id, [r.key for r in ins])
+    out = maintainer.apply_batch([tuple(r.after[c] for c in spec.columns) for r in ins], gone, batch_id, [r.key for r in ins], touched)
     if signal:
         signal(out)
     return out

@@ -157,3 +157,37 @@ def test_static_discoverers_agree(spark):
     masks = [validate.join_mask(x.mask) for x in validate.all_pair_agree_sets(engine.rows, 4).collect()]
     assert set(discover_induction(spec, masks)) == want
     assert set(Maintainer(spec, local, want).covers.neg) == brute(rows, 4)[1]
+
+
+def test_untouched_columns_are_left_alone():
+    """Updates in place, with the mask of what they touched and without: the same covers, with fewer validations over all trials."""
+    work = [0, 0]
+    for trial in range(40):
+        r = random.Random(trial)
+        m = r.randrange(3, 6)
+        spec = RelationSpec("r", tuple("abcde"[:m]))
+        rows = {k: tuple(r.randrange(n + 2) for n in range(m)) for k in range(10)}
+        keepers = [bootstrap(spec, LocalEngine(spec, list(rows.values()), list(rows))) for _ in range(2)]
+        for _ in range(6):
+            touched = sorted(r.sample(range(m), r.randrange(1, 3)))
+            new = {}
+            for k in r.sample(sorted(rows), 3):
+                row = list(rows[k])
+                for i in touched:
+                    row[i] = r.randrange(4)
+                new[k] = tuple(row)
+            rows |= new
+            keepers[0].apply_batch(new.values(), new, keys=new)
+            keepers[1].apply_batch(new.values(), new, keys=new, touched=sum(1 << i for i in touched))
+            want = brute(rows.values(), m)
+            assert all((set(k.covers.pos), set(k.covers.neg)) == want for k in keepers), trial
+        work = [w + k.engine.counters["validations"] for w, k in zip(work, keepers, strict=True)]
+    assert work[1] < work[0]
+
+
+def test_declared_keys_are_not_validated():
+    rows = [(i, i % 5, i % 3) for i in range(30)]
+    spec = RelationSpec("r", tuple("abc"))
+    keeper = bootstrap(spec, LocalEngine(spec, rows, range(30)), Options(keys=(1,)))
+    keeper.apply_batch([(i, i % 7, i % 2) for i in range(30, 50)], range(5), keys=range(30, 50))
+    assert set(keeper.covers.pos) == brute(rows[5:] + [(i, i % 7, i % 2) for i in range(30, 50)], 3)[0]
