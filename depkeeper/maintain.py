@@ -108,11 +108,12 @@ class Maintainer:
         in_place = touched is not None and o.order == "deletes_first" and o.delete_view == "post_batch"
         self._touched = touched if in_place else (1 << self.spec.m) - 1
         if o.order == "inserts_first":
+            dead = self.engine.find(delete_keys)  # before an update's new row takes its key
             held = self.engine.insert(inserts, keys) if inserts else None
             if held is not None:
                 self._inserts(held)
-            dead = self.engine.delete(delete_keys)
             if dead:
+                self.engine.drop(dead)
                 self._deletes(set(dead))
         else:
             dead = self.engine.delete(delete_keys)

@@ -191,3 +191,17 @@ def test_declared_keys_are_not_validated():
     keeper = bootstrap(spec, LocalEngine(spec, rows, range(30)), Options(keys=(1,)))
     keeper.apply_batch([(i, i % 7, i % 2) for i in range(30, 50)], range(5), keys=range(30, 50))
     assert set(keeper.covers.pos) == brute(rows[5:] + [(i, i % 7, i % 2) for i in range(30, 50)], 3)[0]
+
+
+def test_inserts_first_updates_delete_the_old_row(spark):
+    """An update's two rows have one key: the delete means the one that was there before the batch."""
+    spec = RelationSpec("r", tuple("kab"), "k")
+    rows = {k: (k, k % 3, k % 2) for k in range(8)}
+    new = {k: (k, 7, k % 2) for k in (1, 2, 3)}
+    want = brute((rows | new).values(), 3)
+    engines = LocalEngine(spec, list(rows.values()), list(rows)), SparkEngine(spark, spec, spark.createDataFrame(list(rows.values()), "k long, a long, b long"))
+    for engine in engines:
+        for _ in range(2):
+            keeper = bootstrap(spec, engine, Options(order="inserts_first"))
+            keeper.apply_batch(new.values(), new)
+            assert (set(keeper.covers.pos), set(keeper.covers.neg)) == want and engine.n_rows == 8
