@@ -88,3 +88,11 @@ def interesting(timeline: DataFrame, batches: int, min_share: float = 0.9, max_a
     life = timeline.groupBy("lhs", "rhs").agg(F.sum("lifetime").alias("lifetime"))
     arity = F.when(F.col("lhs") == "", 0).otherwise(F.size(F.split("lhs", ",")))
     return life.where((F.col("lifetime") >= min_share * batches) & (arity <= max_arity))
+
+
+def grouped_by_reduced(df: DataFrame, spec: RelationSpec, columns: list[str], fds: Iterable[Fd], *aggs) -> DataFrame:
+    """Aggregates by all the columns, but hashes only those that the others do not determine; the rest are taken along."""
+    kept = groupby_reduced(spec, columns, fds)
+    along = [F.first(c).alias(c) for c in columns if c not in kept]
+    out = df.groupBy(*kept).agg(*along, *aggs)
+    return out.select(*columns, *(c for c in out.columns if c not in columns))

@@ -49,3 +49,9 @@ def profile_history(ops: DataFrame) -> DataFrame:
     """(op, n, share) of a history's changes."""
     total = ops.groupBy().count().select(F.col("count").alias("all"))
     return ops.groupBy("op").agg(F.count("*").alias("n")).join(F.broadcast(total), F.lit(True)).select("op", "n", (F.col("n") / F.col("all")).alias("share"))  # total is one row
+
+
+def state_size(spark: SparkSession, engine, covers) -> DataFrame:
+    """(part, entries) of what a maintainer on Spark keeps: rows and dictionary in tables, covers on the driver."""
+    rows = [("encoded rows", engine.n_rows), ("dictionary", engine._dict.count()), ("minimal dependencies", len(covers.pos)), ("maximal non-dependencies", len(covers.neg))]
+    return spark.createDataFrame(rows, "part string, entries long")

@@ -179,3 +179,60 @@ def lattice_report(df: DataFrame, columns: list[str]) -> DataFrame:
                 status = "maximal non-dependency" if all(w in valid for w in wider) else "invalid"
             rows.append((",".join(c for i, c in enumerate(columns) if x >> i & 1), columns[r], status))
     return df.sparkSession.createDataFrame(rows, "lhs string, rhs string, status string")
+
+
+def surviving(encoded: DataFrame, dead: DataFrame) -> DataFrame:
+    """Rows whose id is not among the dead."""
+    return encoded.join(dead.select("rid"), "rid", "left_anti")
+
+
+def stale_witnesses(witnesses: DataFrame, dead: DataFrame) -> DataFrame:
+    """Pairs of proof (..., rid_a, rid_b) of which a row is dead; their non-dependencies have to be validated again."""
+    a = witnesses.join(dead.select(F.col("rid").alias("rid_a")), "rid_a", "left_semi")
+    b = witnesses.join(dead.select(F.col("rid").alias("rid_b")), "rid_b", "left_semi")
+    return a.select(*witnesses.columns).unionByName(b.select(*witnesses.columns)).distinct()
+
+
+def violating_pairs(df: DataFrame, lhs: list[str], rhs: str, key: str) -> DataFrame:
+    """(lhs, key_a, key_b): two rows of each group that breaks lhs -> rhs, from the least key of each of its values."""
+    firsts = df.groupBy(*lhs, rhs).agg(F.min(key).alias("_key"))
+    return firsts.groupBy(*lhs).agg(F.min("_key").alias("key_a"), F.max("_key").alias("key_b")).where("key_a < key_b")
+
+
+def top_violations(df: DataFrame, lhs: list[str], rhs: str, k: int) -> DataFrame:
+    """The k groups with the most values, then rows, that break lhs -> rhs."""
+    return violating_groups(df, lhs, rhs).orderBy(F.desc("n_values"), F.desc("n_rows"), *lhs).limit(k)
+
+
+def group_histograms(df: DataFrame, lhs: list[str], rhs: str) -> DataFrame:
+    """(lhs, histogram): how often each right-hand value occurs in each group, as a map; for right sides of few values."""
+    sizes = df.groupBy(*lhs, rhs).agg(F.count("*").alias("n")).where(F.col(rhs).isNotNull())
+    return sizes.groupBy(*lhs).agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct(rhs, "n")))).alias("histogram"))
+
+
+def neighbour_agreement(df: DataFrame, cluster: str, order: str, other: str, window: int) -> DataFrame:
+    """(cluster, n_pairs, n_agree): pairs at most ``window`` apart in a cluster's order, and how many agree in another column, null-safely; one sort."""
+    from pyspark.sql import Window as W
+
+    w = W.partitionBy(cluster).orderBy(order)
+    there = F.array(*(F.lag(F.struct(F.col(other).alias("v")), d).over(w) for d in range(1, window + 1)))
+    pairs = df.select(cluster, F.col(other).alias("_v"), F.filter(there, lambda x: x.isNotNull()).alias("_there"))
+    same = F.aggregate("_there", F.lit(0).cast("long"), lambda n, x: n + x["v"].eqNullSafe(F.col("_v")).cast("long"))
+    return pairs.groupBy(cluster).agg(F.sum(F.size("_there")).cast("long").alias("n_pairs"), F.sum(same).alias("n_agree")).where("n_pairs > 0")
+
+
+def neighbour_agreement_join(df: DataFrame, cluster: str, order: str, other: str, window: int) -> DataFrame:
+    """The same by a join on ranges of ranks."""
+    from pyspark.sql import Window as W
+
+    ranked = df.select(F.col(cluster), F.col(other), F.row_number().over(W.partitionBy(cluster).orderBy(order)).alias("rn"))
+    b = ranked.select(F.col(cluster).alias("_c"), F.col(other).alias("_o"), F.col("rn").alias("_rn"))
+    pairs = ranked.join(b, F.col(cluster).eqNullSafe(F.col("_c")) & F.col("_rn").between(F.col("rn") + 1, F.col("rn") + window))
+    return pairs.groupBy(cluster).agg(F.count("*").alias("n_pairs"), F.sum(F.col(other).eqNullSafe(F.col("_o")).cast("long")).alias("n_agree"))
+
+
+def group_numbers(df: DataFrame, columns: list[str], sets: list[list[str]]) -> DataFrame:
+    """(lhs, n_groups) of the listed sets of columns, in one pass by GROUPING SETS."""
+    grouped = df.groupingSets([[F.col(c) for c in s] for s in sets], *columns).agg(F.grouping_id().alias("g"))
+    used = [F.when(F.col("g").bitwiseAND(F.lit(1 << len(columns) - 1 - i)) == 0, F.lit(c)) for i, c in enumerate(columns)]
+    return grouped.groupBy("g").agg(F.count("*").alias("n_groups")).select(F.concat_ws(",", *used).alias("lhs"), "n_groups")

@@ -170,3 +170,27 @@ def fds_frame(spark: SparkSession, spec: RelationSpec, fds) -> DataFrame:
     """(lhs, rhs, arity): left sides as names in column order, comma-joined."""
     rows = [(",".join(spec.names(lhs)), spec.columns[rhs], lhs.bit_count()) for lhs, rhs in fds]
     return spark.createDataFrame(rows, "lhs string, rhs string, arity int")
+
+
+def load_relation(spark: SparkSession, path: str, spec: RelationSpec, where: str | None = None) -> DataFrame:
+    """The relation's columns of a Parquet table; the condition reaches the scan."""
+    df = spark.read.parquet(path)
+    return (df.where(where) if where else df).select(*spec.columns)
+
+
+def ordered_codes(df: DataFrame, column: str) -> DataFrame:
+    """(value, code): dense codes in the order of the values, numbered by ranges, so no task sorts them all; null comes first."""
+    values = with_rids(df.select(F.col(column).alias("value")).distinct(), ["value"])
+    return values.select("value", F.col("rid").alias("code"))
+
+
+def cluster_arrays(df: DataFrame, column: str, rid: str, length: int = 10_000) -> DataFrame:
+    """(value, part, rids): a cluster's row ids in order, in arrays of ids from part * length on, so no array grows with the cluster."""
+    part = F.floor(F.col(rid) / length)
+    return df.groupBy(F.col(column).alias("value"), part.alias("part")).agg(F.array_sort(F.collect_list(rid)).alias("rids"))
+
+
+def largest_clusters(df: DataFrame, spec: RelationSpec, k: int) -> DataFrame:
+    """(attr, value, size) of the k largest clusters of any column: where skew is."""
+    name = F.element_at(F.array(*map(F.lit, spec.columns)), F.col("attr") + 1).alias("attr")
+    return long_values(df.withColumn("rid", F.lit(0)), spec).groupBy("attr", "value").agg(F.count("*").alias("size")).select(name, "value", "size").orderBy(F.desc("size"), "attr", "value").limit(k)
