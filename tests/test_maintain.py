@@ -205,3 +205,21 @@ def test_inserts_first_updates_delete_the_old_row(spark):
             keeper = bootstrap(spec, engine, Options(order="inserts_first"))
             keeper.apply_batch(new.values(), new)
             assert (set(keeper.covers.pos), set(keeper.covers.neg)) == want and engine.n_rows == 8
+
+
+def test_scattered_groups_are_the_sorted_ones(monkeypatch):
+    """Many rows are grouped without a sort; verdicts do not depend on it, in dense and in sparse keys, and each pair is a violation."""
+    from depkeeper import engines
+
+    r = random.Random(4)
+    spec = RelationSpec("r", tuple("abcdef"))
+    rows = [(i, r.randrange(3000), r.randrange(2500), r.randrange(40), (i // 2) * 7, i % 9) for i in range(6000)]
+    engine = LocalEngine(spec, rows, range(6000))
+    engine.delete(range(0, 6000, 11))
+    cands = {lhs: 0b111111 & ~lhs for lhs in range(63)}
+    scattered = engine.check(cands)
+    monkeypatch.setattr(engines, "SCATTER_ROWS", 10**9)
+    assert set(scattered) == set(engine.check(cands))
+    for (lhs, rhs), (a, b) in scattered.items():
+        (mask,) = engine.agree([(a, b)])
+        assert engine.alive(a) and engine.alive(b) and mask & lhs == lhs and not mask >> rhs & 1
