@@ -108,6 +108,12 @@ def stale_witnesses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return validate.stale_witnesses(keeper.tables(spark)["negative_cover"].where("rid_a is not null"), dead)
 
 
+def group_histograms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    h = validate.group_histograms(table(spark, sf_dir, "orders"), ["o_custkey"], "o_orderstatus")
+    shown = F.array_join(F.transform(F.map_entries("histogram"), lambda x: F.concat_ws(":", x["key"], x["value"].cast("string"))), ",")
+    return h.select("o_custkey", shown.alias("histogram"))
+
+
 def level_by_grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return validate.group_numbers(table(spark, sf_dir, "orders"), _SET_COLUMNS, _SETS)
 
@@ -288,8 +294,7 @@ def _registry() -> tuple[dict[str, Query], dict[str, str]]:
         "SELECT o_custkey, min(k) AS key_a, max(k) AS key_b FROM (SELECT o_custkey, min(o_orderkey) AS k FROM orders GROUP BY o_custkey, o_orderstatus) GROUP BY 1 HAVING min(k) < max(k)")
     add("top_violations", lambda spark, sf: validate.top_violations(table(spark, sf, "orders"), ["o_custkey"], "o_orderpriority", 15),
         "SELECT o_custkey, count(DISTINCT o_orderpriority) AS n_values, count(*) AS n_rows FROM orders GROUP BY 1 HAVING count(DISTINCT o_orderpriority) > 1 ORDER BY 2 DESC, 3 DESC, 1 LIMIT 15")
-    shown = F.array_join(F.transform(F.map_entries("histogram"), lambda x: F.concat_ws(":", x["key"], x["value"].cast("string"))), ",").alias("histogram")
-    add("group_histograms", lambda spark, sf: validate.group_histograms(table(spark, sf, "orders"), ["o_custkey"], "o_orderstatus").select("o_custkey", shown),
+    add("group_histograms", group_histograms,
         "SELECT o_custkey, string_agg(o_orderstatus || ':' || n, ',' ORDER BY o_orderstatus) AS histogram FROM (SELECT o_custkey, o_orderstatus, count(*) AS n FROM orders GROUP BY 1, 2) GROUP BY 1")
     apart = lambda w: f"WITH r AS (SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS rn FROM orders) SELECT a.o_custkey, count(*) AS n_pairs, count(*) FILTER (a.o_orderpriority IS NOT DISTINCT FROM b.o_orderpriority) AS n_agree FROM r a JOIN r b ON a.o_custkey = b.o_custkey AND b.rn BETWEEN a.rn + 1 AND a.rn + {w} GROUP BY 1"
     for name, f, w in (("sorted_neighbours", validate.neighbour_agreement, 1), ("null_safe_agreement", validate.neighbour_agreement, 3), ("neighbour_pairs_join", validate.neighbour_agreement_join, 3)):

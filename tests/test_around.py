@@ -74,3 +74,14 @@ def test_as_of(spark):
     line = spark.createDataFrame([("a", "b", 0, 2), ("a", "c", 1, 5)], "lhs string, rhs string, valid_from long, valid_to long")
     points = spark.createDataFrame([(0,), (2,), (9,)], "batch_id long")
     assert rows(consumers.fds_as_of_each(line, points)) == [(0, "a", "b"), (2, "a", "c")]
+
+
+def test_registries_need_no_session():
+    """In a new process, where none has been started."""
+    import os
+    import subprocess
+    import sys
+
+    root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    code = "import __spark_entry__ as e; assert set(e.oracle_sql()) <= set(e.queries())"
+    subprocess.run([sys.executable, "-c", code], cwd=root, check=True, timeout=60)
