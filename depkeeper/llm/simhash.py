@@ -14,15 +14,19 @@ names its 65 values, and those that name the same value (65 at most) link to the
 least of them. That is exact and linear in the group.
 
 ``near_groups`` has the exact search for up to two bits. ``similar_groups`` finds
-texts whose shingle sets are similar (0.8 and more): their fingerprints differ in
-up to 15 % of the bits, and bit blocks that surely agree would be too short to
-select anything. There the fingerprint is 256 bits for the text and 64 for each
-of its blocks of about 16 shingles, cut where a shingle's hash says so: a text
-with fewer edits than blocks shares a block with its origin. Each block's texts
-meet four hubs of the block (its least text and three drawn anew for each block),
-so work is linear in the group; copies share many blocks, and with these many
-hubs. The distance of the 256 bits is verified. Short texts, whose few blocks may
-all be edited, can be missed; tests hold the recall.
+texts whose sets of shingles have a similarity (shared over all) of 0.8 and more:
+their fingerprints differ in up to 15 % of the bits, and bit blocks that surely
+agree would be too short to select anything. There a text's keys are the first of
+its shingles in an order common to all texts, frequent shingles last, so many that
+two similar texts share a key whatever their length and wherever their edits are.
+Which shingles are frequent is estimated from a sample; any order finds every
+pair, a good one keeps shared passages out of the keys. Candidates are verified on
+their shingles' 64-bit hashes.
+
+All pairs of a key that up to ``CROWD`` different texts share are compared. The
+texts of a larger one meet four hubs first; what these links leave apart is then
+compared with all texts of the key in other components, so no link between
+components is lost and a large group of near copies costs work linear in it.
 
 Defined results: a null text counts as empty; a text without words has the
 fingerprint zero and links like any other; a text with fewer words than a shingle
@@ -40,16 +44,21 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import materialise, mix64, spare_names, text_chunks
+from .common import drop_table, materialise, mix64, spare_names, text_chunks
 
 #: A block that more different fingerprints share is split up instead of joined with itself.
 HOT_BLOCK = 64
-#: Shingles in a block of a text, on average; a power of two.
-BLOCK_SHINGLES = 16
-#: Texts of a block that all its others are compared with.
+#: Different texts that share a key, up to which all pairs are compared at once.
+CROWD = 16
+#: Texts of a larger key that all its others are compared with first.
 HUBS = 4
+#: Of so many documents one is counted for the frequent shingles.
+SAMPLE = 16
+#: Frequent shingles that are told apart, the most frequent ones; this and SAMPLE change the work, never the result.
+FREQUENT = 1 << 20
 
 
 def shingle_hashes(text: bytes, width: int) -> np.ndarray:
@@ -154,57 +163,131 @@ def near_groups(docs: DataFrame, shingle: int = 3, distance: int = 2, blocks: in
     return found.select(F.col("id").alias("doc_id"), F.lpad(F.lower(F.hex("f0")), 16, "0").alias("fingerprint"), F.when(F.col("id").isNotNull(), F.col("component_id")).alias("component_id"))
 
 
-def _block_prints(hashes: np.ndarray) -> np.ndarray:
-    """A hash of each block of shingles; a block ends where a shingle's scrambled hash has four zero bits."""
-    if not len(hashes):
-        return np.zeros(1, "u8")
-    h = mix64(hashes ^ np.uint64(0xA0761D6478BD642F))
-    last = (h & np.uint64(BLOCK_SHINGLES - 1)) == 0
-    start = np.concatenate([[0], np.flatnonzero(last[:-1]) + 1])
-    return np.unique(mix64(np.add.reduceat(mix64(h), start)))
+def _counted(width: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for _, _, data, offsets in text_chunks(batch.column(0)):
+                raw = data.tobytes()
+                sets = [np.unique(shingle_hashes(raw[s:e], width)) for s, e in zip(offsets[:-1], offsets[1:], strict=True)]
+                h, n = np.unique(np.concatenate(sets), return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(h.view("i8")), pa.array(n)], ["h", "n"])
+
+    return run
+
+
+def frequent_shingles(docs: DataFrame, width: int, id_col: str, text_col: str) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of shingles that several documents of a sample hold, sorted, and the rank of each, rare ones first."""
+    sample = docs.where(F.pmod(F.xxhash64(F.col(id_col).cast("long")), F.lit(SAMPLE)) == 0).select(text_col)
+    counts = sample.mapInArrow(_counted(width), "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).where("n > 2")
+    rows = counts.orderBy(F.desc("n"), "h").limit(FREQUENT).toArrow()
+    h = rows["h"].to_numpy().view("u8")
+    order = np.argsort(h)
+    return h[order], (len(h) - order).astype("i8")
 
 
-def _print_blocks(width: int, lanes: int):
+def _needed(n: int, similarity: float) -> int:
+    """Shingles that a text of n has in common with any text that is similar to it, at least."""
+    return int(np.ceil(similarity * n - 1e-9))
+
+
+def _first(h: np.ndarray, similarity: float, frequent: np.ndarray, rank: np.ndarray) -> np.ndarray:
+    """The keys of a set of shingles: all but the last ones, of which there are too few for all that similar texts share."""
+    take = min(len(h) - _needed(len(h), similarity) + 1, len(h))
+    if not len(frequent):
+        return h[:take]
+    at = np.minimum(np.searchsorted(frequent, h), len(frequent) - 1)
+    hot = frequent[at] == h
+    order = np.lexsort((h, np.where(hot, rank[at], 0)))
+    return h[order[:take]]
+
+
+def _print_keys(width: int, similarity: float, shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        frequent, rank = shared.value
         for batch in batches:
             for a, b, data, offsets in text_chunks(batch.column(1)):
                 raw = data.tobytes()
-                prints, blocks = [], []
+                marks, sizes, keys = [], [], []
                 for s, e in zip(offsets[:-1], offsets[1:], strict=True):
-                    h = shingle_hashes(raw[s:e], width)
-                    prints.append(simhash(h, lanes))
-                    blocks.append(_block_prints(h))
-                lane = np.frombuffer(b"".join(prints), ">u8").astype("i8").reshape(-1, lanes)
-                ends = np.cumsum([0, *map(len, blocks)]).astype("i4")
-                cols = [batch.column(0).slice(a, b - a), *(pa.array(np.ascontiguousarray(lane[:, i])) for i in range(lanes))]
-                yield pa.RecordBatch.from_arrays([*cols, pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(blocks).view("i8")))], ["id", *_lanes(lanes), "blocks"])
+                    h = np.unique(shingle_hashes(raw[s:e], width))
+                    marks.append([mix64(h).sum(dtype="u8"), mix64(h ^ np.uint64(0xA0761D6478BD642F)).sum(dtype="u8")])
+                    sizes.append(len(h))
+                    keys.append(_first(h, similarity, frequent, rank))
+                mark = np.array(marks, "u8").view("i8").reshape(-1, 2)
+                ends = np.cumsum([0, *map(len, keys)]).astype("i4")
+                listed = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(keys).view("i8")))
+                cols = [batch.column(0).slice(a, b - a), *(pa.array(np.ascontiguousarray(mark[:, i])) for i in range(2)), pa.array(sizes, pa.int64()), listed]
+                yield pa.RecordBatch.from_arrays(cols, ["id", "f0", "f1", "size", "keys"])
 
     return run
 
 
-def similar_links(prints: DataFrame, nodes: DataFrame, lanes: int, most: int) -> DataFrame:
-    """(a, b) nodes that meet in a block and differ in up to ``most`` bits."""
-    f = _lanes(lanes)
+def _shingle_sets(width: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for a, b, data, offsets in text_chunks(batch.column(1)):
+                raw = data.tobytes()
+                sets = [np.unique(shingle_hashes(raw[s:e], width)) for s, e in zip(offsets[:-1], offsets[1:], strict=True)]
+                ends = np.cumsum([0, *map(len, sets)]).astype("i4")
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(sets).view("i8")))], ["node", "held"])
+
+    return run
+
+
+def verified(pairs: DataFrame, texts: DataFrame, width: int, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose texts' shingles are similar, from texts (id, text); written, as its sets are deleted."""
+    nodes = materialise(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "simhash-candidates")  # a known size: few are broadcast
+    sets = materialise(texts.join(nodes, F.col("id") == F.col("node"), "left_semi").mapInArrow(_shingle_sets(width), "node long, held array<long>"), "simhash-shingles")
+    both = pairs.join(sets.select(F.col("node").alias("a"), F.col("held").alias("held_a")), "a").join(sets.select(F.col("node").alias("b"), F.col("held").alias("held_b")), "b")
+    common = F.size(F.array_intersect("held_a", "held_b"))
+    links = materialise(both.where(common * (1 + similarity) >= similarity * (F.size("held_a") + F.size("held_b")) - 1e-9).select("a", "b").distinct(), "simhash-links")
+    drop_table(sets)
+    return links
+
+
+def _sized(a: str, b: str, similarity: float) -> Column:
+    """Whether two sizes allow the similarity."""
+    return F.least(a, b) >= similarity * F.greatest(a, b) - 1e-9
+
+
+def similar_links(prints: DataFrame, nodes: DataFrame, texts: DataFrame, width: int, similarity: float) -> DataFrame:
+    """(a, b) nodes of similar shingles whose components are those of all similar pairs."""
+    from .components import components
+
     own = prints.join(nodes.select("node"), F.col("id") == F.col("node"), "left_semi")
-    keyed = materialise(own.select(F.explode("blocks").alias("key"), F.col("id").alias("node")).distinct(), "simhash-blocks")
-    drawn = [F.min(F.struct(F.xxhash64("key", "node", F.lit(i)), "node")).getField("node") for i in range(HUBS - 1)]
-    hubs = keyed.groupBy("key").agg(F.array(F.min("node"), *drawn).alias("hubs"), F.count("*").alias("n")).where("n > 1").drop("n")
-    pairs = keyed.join(hubs, "key").select("node", F.explode(F.array_distinct("hubs")).alias("hub")).where("node <> hub")
-    pairs = pairs.select(F.greatest("node", "hub").alias("b"), F.least("node", "hub").alias("a")).distinct()
-    left, right = nodes.select(F.col("node").alias("a"), F.struct(*f).alias("fa")), nodes.select(F.col("node").alias("b"), F.struct(*f).alias("fb"))
-    far = reduce(lambda x, y: x + y, (F.bit_count(F.col(f"fa.{c}").bitwiseXOR(F.col(f"fb.{c}"))) for c in f))
-    return pairs.join(left, "a").join(right, "b").where(far <= most).select("a", "b")
-
-
-def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, lanes: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per document: doc_id, component_id; texts link if their fingerprints say that their shingles' similarity is at least this."""
-    bits = 64 * lanes
-    share = np.arccos(2 * similarity / (1 + similarity)) / np.pi
-    most = int(share * bits + np.sqrt(bits * share * (1 - share)))  # what such a pair differs in on average, and one standard deviation
-    schema = "id long, " + ", ".join(f"{c} long" for c in _lanes(lanes)) + ", blocks array<long>"
-    prints = materialise(docs.select(F.col(id_col).cast("long"), F.col(text_col)).mapInArrow(_print_blocks(shingle, lanes), schema), "simhash")
-    nodes = materialise(_nodes(prints, lanes), "simhash-nodes")
-    found = _groups(prints.drop("blocks"), nodes, similar_links(prints, nodes, lanes, most), lanes)
+    keyed = own.select(F.explode("keys").alias("key"), F.col("id").alias("node"), "size")
+    members = materialise(keyed.withColumn("n", F.count("*").over(W.partitionBy("key"))).where("n > 1"), "simhash-keys")  # keys are shuffled once
+    few, crowd = members.where(F.col("n") <= CROWD), members.where(F.col("n") > CROWD).distinct()
+    met = few.alias("x").join(few.alias("y"), "key").where((F.col("x.node") < F.col("y.node")) & _sized("x.size", "y.size", similarity))
+    pairs = met.select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
+    crowded = not crowd.isEmpty()
+    if crowded:
+        crowd = materialise(crowd, "simhash-crowds")
+        drawn = [F.min(F.struct(F.xxhash64("node", F.lit(i)), F.struct("node", "size").alias("hub"))).getField("hub") for i in range(HUBS - 1)]
+        hubs = crowd.groupBy("key").agg(F.array(F.min(F.struct("node", "size")), *drawn).alias("hubs"))
+        star = crowd.join(hubs, "key").select("node", "size", F.explode("hubs").alias("hub")).where((F.col("node") != F.col("hub.node")) & _sized("size", "hub.size", similarity))
+        pairs = pairs.unionByName(star.select(F.least("node", "hub.node").alias("a"), F.greatest("node", "hub.node").alias("b")))
+    pairs = materialise(pairs.distinct(), "simhash-pairs")
+    links = verified(pairs, texts, width, similarity)
+    if not crowded:
+        return links
+    placed = materialise(crowd.join(components(links), "node", "left").withColumn("component", F.coalesce("component", "node")), "simhash-placed")
+    largest = placed.groupBy("key", "component").agg(F.count("*").alias("n")).groupBy("key").agg(F.max_by("component", F.struct("n", "component")).alias("largest"))
+    apart = placed.join(largest, "key").where("component <> largest")
+    met = apart.alias("x").join(placed.alias("y"), "key").where((F.col("x.component") != F.col("y.component")) & _sized("x.size", "y.size", similarity))
+    rest = met.select(F.least("x.node", "y.node").alias("a"), F.greatest("x.node", "y.node").alias("b")).distinct()
+    rest = materialise(rest.join(pairs, ["a", "b"], "left_anti"), "simhash-rest")
+    return links.unionByName(verified(rest, texts, width, similarity))
+
+
+def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row per document: doc_id, component_id; texts link if their shingles' similarity is at least this."""
+    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    shared = docs.sparkSession.sparkContext.broadcast(frequent_shingles(docs, shingle, id_col, text_col))
+    schema = "id long, f0 long, f1 long, size long, keys array<long>"
+    prints = materialise(texts.mapInArrow(_print_keys(shingle, similarity, shared), schema), "simhash")
+    nodes = materialise(_nodes(prints, 2), "simhash-nodes")  # f0 and f1 stand for the set of shingles
+    found = _groups(prints.drop("size", "keys"), nodes, similar_links(prints, nodes, texts, shingle, similarity), 2)
     return found.select(F.col("id").alias("doc_id"), "component_id")
 
 

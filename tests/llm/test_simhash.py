@@ -3,6 +3,7 @@ import re
 
 import xxhash
 from conftest import prose
+from depkeeper.llm import simhash
 from depkeeper.llm.components import components
 from depkeeper.llm.simhash import close_links, drop_near_copies, near_groups, similar_groups
 from pyspark.sql import functions as F
@@ -91,6 +92,48 @@ def test_similar_texts_meet_and_others_do_not(make_docs):
     assert sum(got[10 * k + j] == 10 * k for k in range(30) for j in (1, 2)) >= 57
 
 
+def alike(rows, n=5):
+    """Components of all pairs of similarity 0.8 and more, by the definition."""
+    sets = {}
+    for d, t in rows:
+        words = t.lower().split()
+        sets[d] = {" ".join(words[i : i + n]) for i in range(max(len(words) - n + 1, 1))}
+    ids = sorted(sets)
+    return group(ids, [(a, b) for k, b in enumerate(ids) for a in ids[:k] if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b])])
+
+
+def own_words(r, n):
+    return [f"w{r.randrange(10**9)}" for _ in range(n)]
+
+
+def test_near_copies_inside_a_shared_passage(make_docs):
+    r = random.Random(5)
+    passage, rows = own_words(r, 60), []
+    for k in range(400):
+        own = own_words(r, 40)
+        rows.append((k, " ".join(passage + own)))
+        if k % 4 == 0:
+            own[r.randrange(40)] = "changed"
+            rows.append((1000 + k, " ".join(passage + own)))
+    want = alike(rows)
+    assert sum(c == d for d, c in want.items()) == 400
+    assert {x.doc_id: x.component_id for x in similar_groups(make_docs(rows)).collect()} == want
+
+
+def test_crowds_of_near_copies(make_docs, monkeypatch):
+    r = random.Random(6)
+    rows = []
+    for g in range(3):
+        text = " ".join(own_words(r, 90))
+        rows += [(100 * g + k, edited(text, 0.005 + 0.04 * r.random(), 1000 * g + k)) for k in range(60)]
+    want = alike(rows)
+    assert 3 < len(set(want.values())) < 150
+    for crowd, frequent in ((1, 0), (16, 1 << 20)):
+        monkeypatch.setattr(simhash, "CROWD", crowd)
+        monkeypatch.setattr(simhash, "FREQUENT", frequent)
+        assert {x.doc_id: x.component_id for x in similar_groups(make_docs(rows)).collect()} == want, crowd
+
+
 def test_one_of_each_group_stays(make_docs):
     text = prose(9, 300)
     docs = make_docs([(5, text), (3, edited(text, 0.005, 1)), (8, prose(10, 300)), (None, text), (11, None), (12, " ")])
