@@ -134,6 +134,20 @@ def test_crowds_of_near_copies(make_docs, monkeypatch):
         assert {x.doc_id: x.component_id for x in similar_groups(make_docs(rows)).collect()} == want, crowd
 
 
+def test_links_are_verified_on_shingles(make_docs):
+    r = random.Random(7)
+    rows = []
+    for k in range(150):  # similarity 0.65 to 0.9
+        words = own_words(r, 104)
+        rows.append((2 * k, " ".join(words)))
+        for i in range(1 + k % 5):
+            words[4 + 20 * i] = "changed"
+        rows.append((2 * k + 1, " ".join(words)))
+    want = alike(rows)
+    assert sum(want[2 * k + 1] == 2 * k for k in range(150)) == 60
+    assert {x.doc_id: x.component_id for x in similar_groups(make_docs(rows)).collect()} == want
+
+
 def test_one_of_each_group_stays(make_docs):
     text = prose(9, 300)
     docs = make_docs([(5, text), (3, edited(text, 0.005, 1)), (8, prose(10, 300)), (None, text), (11, None), (12, " ")])
