@@ -148,6 +148,19 @@ def test_links_are_verified_on_shingles(make_docs):
     assert {x.doc_id: x.component_id for x in similar_groups(make_docs(rows)).collect()} == want
 
 
+def test_short_texts_meet_wherever_the_edit_is(make_docs):
+    r = random.Random(8)
+    rows = []
+    for k in range(600):
+        words = own_words(r, 49 + k % 32)
+        rows.append((2 * k, " ".join(words)))
+        words[r.randrange(len(words))] = "changed"
+        rows.append((2 * k + 1, " ".join(words)))
+    want = alike(rows)
+    assert sum(want[2 * k + 1] == 2 * k for k in range(600)) == 600
+    assert {x.doc_id: x.component_id for x in similar_groups(make_docs(rows)).collect()} == want
+
+
 def test_one_of_each_group_stays(make_docs):
     text = prose(9, 300)
     docs = make_docs([(5, text), (3, edited(text, 0.005, 1)), (8, prose(10, 300)), (None, text), (11, None), (12, " ")])
