@@ -20,13 +20,17 @@ agree would be too short to select anything. There a text's keys are the first o
 its shingles in an order common to all texts, frequent shingles last, so many that
 two similar texts share a key whatever their length and wherever their edits are.
 Which shingles are frequent is estimated from a sample; any order finds every
-pair, a good one keeps shared passages out of the keys. Candidates are verified on
-their shingles' 64-bit hashes.
+pair, a good one keeps shared passages out of the keys. A candidate pair whose
+numbers of shingles by ``SLICES`` ranges of hashes differ by more than similar
+texts can is dropped; the rest is verified on the shingles' 64-bit hashes.
 
 All pairs of a key that up to ``CROWD`` different texts share are compared. The
 texts of a larger one meet four hubs first; what these links leave apart is then
-compared with all texts of the key in other components, so no link between
-components is lost and a large group of near copies costs work linear in it.
+compared with the texts of the key in other components, so no link between
+components is lost and a large group of near copies costs work linear in it. A
+text's keys that no other text has are not shared with any partner; their number
+says which texts, and which pairs, of a large key cannot be similar, so texts with
+much of their own around a shared passage are not compared with each other.
 
 Defined results: a null text counts as empty; a text without words has the
 fingerprint zero and links like any other; a text with fewer words than a shingle
@@ -55,6 +59,8 @@ HOT_BLOCK = 64
 CROWD = 16
 #: Texts of a larger key that all its others are compared with first.
 HUBS = 4
+#: Ranges of hashes by which the shingles of candidates are counted before they are compared; changes the work, never the result.
+SLICES = 128
 #: Of so many documents one is counted for the frequent shingles.
 SAMPLE = 16
 #: Frequent shingles that are told apart, the most frequent ones; this and SAMPLE change the work, never the result.
@@ -207,17 +213,19 @@ def _print_keys(width: int, similarity: float, shared):
         for batch in batches:
             for a, b, data, offsets in text_chunks(batch.column(1)):
                 raw = data.tobytes()
-                marks, sizes, keys = [], [], []
+                marks, sizes, keys, slices = [], [], [], []
                 for s, e in zip(offsets[:-1], offsets[1:], strict=True):
                     h = np.unique(shingle_hashes(raw[s:e], width))
                     marks.append([mix64(h).sum(dtype="u8"), mix64(h ^ np.uint64(0xA0761D6478BD642F)).sum(dtype="u8")])
                     sizes.append(len(h))
                     keys.append(_first(h, similarity, frequent, rank))
+                    slices.append(np.bincount((h >> np.uint64(32)).astype("i8") * SLICES >> 32, minlength=SLICES))
                 mark = np.array(marks, "u8").view("i8").reshape(-1, 2)
                 ends = np.cumsum([0, *map(len, keys)]).astype("i4")
                 listed = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(keys).view("i8")))
                 cols = [batch.column(0).slice(a, b - a), *(pa.array(np.ascontiguousarray(mark[:, i])) for i in range(2)), pa.array(sizes, pa.int64()), listed]
-                yield pa.RecordBatch.from_arrays(cols, ["id", "f0", "f1", "size", "keys"])
+                counted = pa.ListArray.from_arrays(pa.array(np.arange(len(sizes) + 1, dtype="i4") * SLICES), pa.array(np.concatenate(slices).astype("i4")))
+                yield pa.RecordBatch.from_arrays([*cols, counted], ["id", "f0", "f1", "size", "keys", "slices"])
 
     return run
 
@@ -234,8 +242,22 @@ def _shingle_sets(width: int):
     return run
 
 
-def verified(pairs: DataFrame, texts: DataFrame, width: int, similarity: float) -> DataFrame:
-    """The pairs (a, b) whose texts' shingles are similar, from texts (id, text); written, as its sets are deleted."""
+def _may_be_similar(size_a: str, size_b: str, slices_a: str, slices_b: str, similarity: float) -> Column:
+    """Whether numbers of shingles by slice differ by no more than those of similar texts: each difference is a shingle that one lacks."""
+    differ = F.aggregate(F.zip_with(slices_a, slices_b, lambda x, y: F.abs(x - y)), F.lit(0), lambda n, x: n + x)
+    return differ * (1 + similarity) <= (F.col(size_a) + F.col(size_b)) * (1 - similarity) + 1e-6
+
+
+def possible(pairs: DataFrame, own: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose numbers of shingles by slice do not differ by more than similar texts may; written."""
+    side = lambda name: own.select(F.col("id").alias(name), F.col("size").alias(f"size_{name}"), F.col("slices").alias(f"slices_{name}"))
+    may = _may_be_similar("size_a", "size_b", "slices_a", "slices_b", similarity)
+    return materialise(pairs.join(side("a"), "a").join(side("b"), "b").where(may).select("a", "b").distinct(), "simhash-possible")
+
+
+def verified(pairs: DataFrame, texts: DataFrame, own: DataFrame, width: int, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose texts' shingles are similar, from texts (id, text) and own (id, size, slices); written, as its sets are deleted."""
+    pairs = possible(pairs, own, similarity)
     nodes = materialise(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "simhash-candidates")  # a known size: few are broadcast
     sets = materialise(texts.join(nodes, F.col("id") == F.col("node"), "left_semi").mapInArrow(_shingle_sets(width), "node long, held array<long>"), "simhash-shingles")
     both = pairs.join(sets.select(F.col("node").alias("a"), F.col("held").alias("held_a")), "a").join(sets.select(F.col("node").alias("b"), F.col("held").alias("held_b")), "b")
@@ -250,44 +272,59 @@ def _sized(a: str, b: str, similarity: float) -> Column:
     return F.least(a, b) >= similarity * F.greatest(a, b) - 1e-9
 
 
+def _room(size: str, lone: str, others: Column | str, similarity: float) -> Column:
+    """Whether a text of that many lone keys, which it shares with none, can be similar to one of so many ``others``."""
+    return F.col(size) * (1 - similarity) + 1e-6 >= F.col(lone) + similarity * (F.col(others) if isinstance(others, str) else others)
+
+
 def similar_links(prints: DataFrame, nodes: DataFrame, texts: DataFrame, width: int, similarity: float) -> DataFrame:
     """(a, b) nodes of similar shingles whose components are those of all similar pairs."""
     from .components import components
 
     own = prints.join(nodes.select("node"), F.col("id") == F.col("node"), "left_semi")
     keyed = own.select(F.explode("keys").alias("key"), F.col("id").alias("node"), "size")
-    members = materialise(keyed.withColumn("n", F.count("*").over(W.partitionBy("key"))).where("n > 1"), "simhash-keys")  # keys are shuffled once
-    few, crowd = members.where(F.col("n") <= CROWD), members.where(F.col("n") > CROWD).distinct()
+    counts = keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
+    members = materialise(keyed.join(counts, "key"), "simhash-keys")  # a join, not a window: a key that very many share is split
+    few, crowd = members.where(F.col("n") <= CROWD), members.where(F.col("n") > CROWD)
     met = few.alias("x").join(few.alias("y"), "key").where((F.col("x.node") < F.col("y.node")) & _sized("x.size", "y.size", similarity))
     pairs = met.select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
     crowded = not crowd.isEmpty()
     if crowded:
+        taken = F.least(F.col("size") - F.ceil(F.col("size") * similarity - 1e-9) + 1, "size")
+        shared = members.groupBy("node").agg(F.count("*").alias("shared"))
+        crowd = crowd.distinct().join(shared, "node").select("key", "node", "size", F.greatest(taken - F.col("shared"), F.lit(0)).alias("lone"))
         crowd = materialise(crowd, "simhash-crowds")
-        drawn = [F.min(F.struct(F.xxhash64("node", F.lit(i)), F.struct("node", "size").alias("hub"))).getField("hub") for i in range(HUBS - 1)]
-        hubs = crowd.groupBy("key").agg(F.array(F.min(F.struct("node", "size")), *drawn).alias("hubs"))
+        least = crowd.groupBy("key").agg(F.min("lone").alias("least"))
+        crowd = crowd.join(least, "key").where(_room("size", "lone", "least", similarity)).drop("least")
+        drawn = [F.min(F.struct(F.xxhash64("node", F.lit(i)), F.struct("node", "size").alias("hub"))).getField("hub") for i in range(HUBS - 2)]
+        bare = F.min(F.struct("lone", F.struct("node", "size").alias("hub"))).getField("hub")
+        hubs = crowd.groupBy("key").agg(F.array_distinct(F.array(F.min(F.struct("node", "size")), bare, *drawn)).alias("hubs"))
         star = crowd.join(hubs, "key").select("node", "size", F.explode("hubs").alias("hub")).where((F.col("node") != F.col("hub.node")) & _sized("size", "hub.size", similarity))
         pairs = pairs.unionByName(star.select(F.least("node", "hub.node").alias("a"), F.greatest("node", "hub.node").alias("b")))
     pairs = materialise(pairs.distinct(), "simhash-pairs")
-    links = verified(pairs, texts, width, similarity)
+    links = verified(pairs, texts, own, width, similarity)
     if not crowded:
         return links
-    placed = materialise(crowd.join(components(links), "node", "left").withColumn("component", F.coalesce("component", "node")), "simhash-placed")
+    slices = own.select(F.col("id").alias("node"), "slices").dropDuplicates(["node"])
+    placed = crowd.join(components(links), "node", "left").withColumn("component", F.coalesce("component", "node")).join(slices, "node")
+    placed = materialise(placed, "simhash-placed")
     largest = placed.groupBy("key", "component").agg(F.count("*").alias("n")).groupBy("key").agg(F.max_by("component", F.struct("n", "component")).alias("largest"))
     apart = placed.join(largest, "key").where("component <> largest")
-    met = apart.alias("x").join(placed.alias("y"), "key").where((F.col("x.component") != F.col("y.component")) & _sized("x.size", "y.size", similarity))
+    room = _room("x.size", "x.lone", "y.lone", similarity) & _room("y.size", "y.lone", "x.lone", similarity) & _may_be_similar("x.size", "y.size", "x.slices", "y.slices", similarity)
+    met = apart.alias("x").join(placed.alias("y"), "key").where((F.col("x.component") != F.col("y.component")) & _sized("x.size", "y.size", similarity) & room)
     rest = met.select(F.least("x.node", "y.node").alias("a"), F.greatest("x.node", "y.node").alias("b")).distinct()
     rest = materialise(rest.join(pairs, ["a", "b"], "left_anti"), "simhash-rest")
-    return links.unionByName(verified(rest, texts, width, similarity))
+    return links.unionByName(verified(rest, texts, own, width, similarity))
 
 
 def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: doc_id, component_id; texts link if their shingles' similarity is at least this."""
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     shared = docs.sparkSession.sparkContext.broadcast(frequent_shingles(docs, shingle, id_col, text_col))
-    schema = "id long, f0 long, f1 long, size long, keys array<long>"
+    schema = "id long, f0 long, f1 long, size long, keys array<long>, slices array<int>"
     prints = materialise(texts.mapInArrow(_print_keys(shingle, similarity, shared), schema), "simhash")
     nodes = materialise(_nodes(prints, 2), "simhash-nodes")  # f0 and f1 stand for the set of shingles
-    found = _groups(prints.drop("size", "keys"), nodes, similar_links(prints, nodes, texts, shingle, similarity), 2)
+    found = _groups(prints.drop("size", "keys", "slices"), nodes, similar_links(prints, nodes, texts, shingle, similarity), 2)
     return found.select(F.col("id").alias("doc_id"), "component_id")
 
 
