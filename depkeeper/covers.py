@@ -7,6 +7,7 @@ live on the driver: their size depends on the columns, not on the rows.
 
 from __future__ import annotations
 
+from collections import Counter, defaultdict
 from collections.abc import Iterable, Iterator
 
 Fd = tuple[int, int]
@@ -52,8 +53,27 @@ class CoverTree:
 
     def __init__(self, fds: Iterable[Fd] = ()):
         self._root, self._size = _Node(), 0
+        self.net: dict[Fd, int] = {}  # 1 for what came, -1 for what went since ``mark``
+        self.sizes: Counter[int] = Counter()  # entries by number of columns on the left
         for lhs, rhs in fds:
             self.add(lhs, rhs)
+        self.mark()
+
+    def mark(self) -> None:
+        """Changes are counted from here on."""
+        self.net = {}
+
+    def _moved(self, fd: Fd, by: int) -> None:
+        if n := self.net.pop(fd, 0) + by:
+            self.net[fd] = n
+        self._size += by
+        self.sizes[fd[0].bit_count()] += by
+
+    def came(self) -> set[Fd]:
+        return {fd for fd, n in self.net.items() if n > 0}
+
+    def went(self) -> set[Fd]:
+        return {fd for fd, n in self.net.items() if n < 0}
 
     def __len__(self) -> int:
         return self._size
@@ -82,7 +102,7 @@ class CoverTree:
         path[-1].ends |= mark
         for node in path:
             node.held |= mark
-        self._size += 1
+        self._moved((lhs, rhs), 1)
         return True
 
     def remove(self, lhs: int, rhs: int) -> bool:
@@ -98,7 +118,7 @@ class CoverTree:
                 del path[at - 1][0].kids[i]
             elif not node.ends & mark and not any(k.held & mark for k in node.kids.values()):
                 node.held &= ~mark
-        self._size -= 1
+        self._moved((lhs, rhs), -1)
         return True
 
     def subsets(self, lhs: int, rhs: int) -> Iterator[int]:
@@ -200,15 +220,67 @@ def positive_from_agree_sets(m: int, agree: Iterable[int]) -> CoverTree:
 
 
 class Covers:
-    """Both covers with the pairs of rows that prove non-dependencies, and the two ways in which they change."""
+    """Both covers with the pairs of rows that prove non-dependencies, and the two ways in which they change.
+
+    Pairs are found by either of their rows, and non-dependencies without a pair
+    are kept apart, so a batch of deletes touches only what it makes unproved.
+    """
 
     def __init__(self, m: int, positive: Iterable[Fd], negative: Iterable[Fd] | None = None):
         self.m = m
         self.pos = CoverTree(positive)
         self.neg = CoverTree(negative) if negative is not None else negative_from_positive(m, self.pos)
+        self.neg.mark()
         self.witness: dict[Fd, tuple[int, int]] = {}
+        self._of_row: defaultdict[int, set[Fd]] = defaultdict(set)
+        self._unproved: defaultdict[int, set[Fd]] = defaultdict(set)
+        for fd in self.neg:
+            self._unproved[fd[0].bit_count()].add(fd)
+        self.changed_witness: set[Fd] = set()
         self.flips = 0
 
+    def prove(self, fd: Fd, pair: tuple[int, int]) -> None:
+        """Attaches a pair of rows that agree on the left and differ on the right."""
+        self.forget(fd)
+        self.witness[fd] = pair
+        for rid in pair:
+            self._of_row[rid].add(fd)
+        self._unproved[fd[0].bit_count()].discard(fd)
+        self.changed_witness.add(fd)
+
+    def forget(self, fd: Fd) -> None:
+        if pair := self.witness.pop(fd, None):
+            for rid in pair:
+                held = self._of_row[rid]
+                held.discard(fd)
+                if not held:
+                    del self._of_row[rid]
+            self.changed_witness.add(fd)
+
+    def expire(self, dead: Iterable[int]) -> int:
+        """Drops the pairs that lose a row; returns how many non-dependencies that leaves unproved."""
+        lost = {fd for rid in dead for fd in self._of_row.get(rid, ())}
+        for fd in lost:
+            self.forget(fd)
+            self._unproved[fd[0].bit_count()].add(fd)
+        return len(lost)
+
+    def unproved(self, size: int) -> dict[int, int]:
+        """Left sides of that many columns of non-dependencies without a pair, each with the mask of its right sides."""
+        out: dict[int, int] = {}
+        for lhs, rhs in self._unproved[size]:
+            out[lhs] = out.get(lhs, 0) | 1 << rhs
+        return out
+
+    def _drop_neg(self, lhs: int, rhs: int) -> None:
+        self.neg.remove(lhs, rhs)
+        self.forget((lhs, rhs))
+        self._unproved[lhs.bit_count()].discard((lhs, rhs))
+
+    def _add_neg(self, lhs: int, rhs: int) -> None:
+        if self.neg.add(lhs, rhs):
+            self._unproved[lhs.bit_count()].add((lhs, rhs))
+
     def fails(self, lhs: int, rhs: int, witness: tuple[int, int] | None = None) -> int:
         """Records lhs -> rhs as broken; returns how many minimal dependencies that took away."""
         broken = list(self.pos.subsets(lhs, rhs))
@@ -223,24 +295,22 @@ class Covers:
         self.flips += len(broken)
         if broken and not self.neg.has_superset(lhs, rhs):
             for x in list(self.neg.subsets(lhs, rhs)):
-                self.neg.remove(x, rhs)
-                self.witness.pop((x, rhs), None)
-            self.neg.add(lhs, rhs)
+                self._drop_neg(x, rhs)
+            self._add_neg(lhs, rhs)
         if witness and (lhs, rhs) in self.neg:
-            self.witness[lhs, rhs] = witness
+            self.prove((lhs, rhs), witness)
         return len(broken)
 
     def holds(self, lhs: int, rhs: int) -> int:
         """Records lhs -> rhs as valid; returns how many maximal non-dependencies that took away."""
         resolved = list(self.neg.supersets(lhs, rhs))
         for x in resolved:
-            self.neg.remove(x, rhs)
-            self.witness.pop((x, rhs), None)
+            self._drop_neg(x, rhs)
         for x in resolved:
             for i in bits(lhs):
                 narrower = x & ~(1 << i)
                 if not self.neg.has_superset(narrower, rhs):
-                    self.neg.add(narrower, rhs)
+                    self._add_neg(narrower, rhs)
         self.flips += len(resolved)
         if resolved and not self.pos.has_subset(lhs, rhs):
             for x in list(self.pos.supersets(lhs, rhs)):

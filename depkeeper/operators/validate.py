@@ -55,20 +55,53 @@ def restrict_to_pivot(encoded: DataFrame, attr: int, first_new: int) -> DataFram
     return encoded.join(hit, F.col(f"c{attr}").eqNullSafe(F.col("_code")), "left_semi")
 
 
+#: Codes of a touched column that are sent to all tasks; more meet the rows in a join.
+TOUCHED_CODES = 1_000_000
+
+
+def touched_rows(encoded: DataFrame, lhs_list: list[int], first_new: int) -> tuple[DataFrame, list[str | None]]:
+    """The rows in touched clusters of any left side's pivot, with a flag a pivot, and each left side's flag (None for the empty one, which every row touches).
+
+    A left side's pivot is the column in which the new rows have the most
+    different codes, so that its touched clusters are small. Rows are dropped by
+    plain columns, before they are multiplied by left sides.
+    """
+    new = encoded.where(F.col("rid") >= first_new)
+    used = sorted({i for lhs in lhs_list for i in bits(lhs)})
+    row = new.agg(*(F.count_distinct(f"c{i}").alias(f"n{i}") for i in used)).first() if used else None
+    pivots = [max(bits(lhs), key=lambda i: (row[f"n{i}"], -i)) if lhs else None for lhs in lhs_list]
+    rows = encoded
+    for i in sorted({p for p in pivots if p is not None}):
+        codes = new.select(F.col(f"c{i}").alias("_code")).distinct().withColumn(f"t{i}", F.lit(True))
+        codes = F.broadcast(codes) if row[f"n{i}"] <= TOUCHED_CODES else codes
+        rows = rows.join(codes, F.col(f"c{i}").eqNullSafe(F.col("_code")), "left").drop("_code")
+    flags = [None if p is None else f"t{p}" for p in pivots]
+    if all(flags):
+        rows = rows.where(F.coalesce(*sorted(set(flags))))
+    return rows, flags
+
+
 def violations(encoded: DataFrame, cands: dict[int, int], first_new: int | None = None, prune: str = "key") -> DataFrame:
     """(at, rhs, rid_a, rid_b): a violating pair for each candidate that fails, ``at`` numbering the left sides in order.
 
     cands: left side -> mask of right sides. first_new: only groups with a row
-    from there on can fail. prune: "key" keeps rows whose whole key occurs in a
-    new row, "none" all.
+    from there on can fail. prune: "pivot" keeps rows in touched clusters of each
+    left side's pivot, "key" of these only rows whose whole key occurs in a new
+    row, "none" all.
     """
+    if prune not in ("key", "pivot", "none"):
+        raise ValueError(f"no such pruning: {prune}")
     lhs_list = list(cands)
     rhs = sorted({r for mask in cands.values() for r in bits(mask)})
     asked = [F.array(*map(F.lit, (k for k, x in enumerate(lhs_list) if cands[x] >> r & 1))).cast("array<int>") for r in rhs]
-    rows = encoded.select("rid", *(F.col(f"c{r}").alias(f"v{r}") for r in rhs), F.explode(_keys(lhs_list)).alias("k")).select("rid", *(f"v{r}" for r in rhs), "k.at", "k.key")
+    source, keys = encoded, _keys(lhs_list)
+    if first_new is not None and prune != "none":
+        source, flags = touched_rows(encoded, lhs_list, first_new)
+        hit = F.array(*(F.lit(True) if f is None else F.coalesce(F.col(f), F.lit(False)) for f in flags))
+        keys = F.filter(keys, lambda k: F.element_at(hit, k["at"] + 1))
+    rows = source.select("rid", *(F.col(f"c{r}").alias(f"v{r}") for r in rhs), F.explode(keys).alias("k")).select("rid", *(f"v{r}" for r in rhs), "k.at", "k.key")
     if first_new is not None and prune == "key":
-        keys = touched_keys(encoded.where(F.col("rid") >= first_new), lhs_list)
-        rows = rows.join(keys, ["at", "key"], "left_semi")
+        rows = rows.join(touched_keys(encoded.where(F.col("rid") >= first_new), lhs_list), ["at", "key"], "left_semi")
     aggs = [f(f"v{r}").alias(f"{n}{r}") for r in rhs for n, f in (("lo", F.min), ("hi", F.max))]
     aggs += [f("rid", f"v{r}").alias(f"{n}{r}") for r in rhs for n, f in (("a", F.min_by), ("b", F.max_by))]
     groups = rows.groupBy("at", "key").agg(*aggs)
@@ -108,8 +141,8 @@ def join_mask(words: list[int]) -> int:
     return sum(w << 62 * k for k, w in enumerate(words))
 
 
-def neighbour_pairs(encoded: DataFrame, attr: int, m: int, window: int, first_new: int | None = None, salt_rows: int = 1 << 20) -> DataFrame:
-    """(mask, rid_a, rid_b) of rows ``window`` apart in the sorted order of each cluster of a column; with first_new only pairs that hold a new row.
+def neighbour_pairs(encoded: DataFrame, attr: int, m: int, window: int | list[int], first_new: int | None = None, salt_rows: int = 1 << 20) -> DataFrame:
+    """(mask, rid_a, rid_b) of rows ``window`` apart in the sorted order of each cluster of a column, for each of several windows after one sort; with first_new only pairs that hold a new row.
 
     A very large cluster is sorted in parts, so no task gets more than about ``salt_rows`` rows of it on average.
     """
@@ -120,15 +153,21 @@ def neighbour_pairs(encoded: DataFrame, attr: int, m: int, window: int, first_ne
     part = F.floor(F.col("rid") / F.lit(salt_rows))
     w = W.partitionBy(f"c{attr}", part).orderBy(*order)
     me = F.struct("rid", *(f"c{i}" for i in range(m)))
-    pairs = rows.select(me.alias("b"), F.lag(me, window).over(w).alias("a")).where("a is not null")
+    before = F.array(*(F.lag(me, d).over(w) for d in ([window] if isinstance(window, int) else window)))
+    pairs = rows.select(me.alias("b"), before.alias("before")).select("b", F.explode("before").alias("a")).where("a is not null")
     if first_new is not None:
         pairs = pairs.where((F.col("a.rid") >= first_new) | (F.col("b.rid") >= first_new))
     return pairs.select(agree_mask(m).alias("mask"), F.col("a.rid").alias("rid_a"), F.col("b.rid").alias("rid_b"))
 
 
+#: Rows whose pairs the quadratic comparisons take at most.
+PAIR_ROWS = 20_000
+
+
 def partner_pairs(encoded: DataFrame, m: int, first_new: int) -> DataFrame:
     """(mask, rid_a, rid_b): every new row with every row that shares a value with it. Quadratic in the clusters; for small batches."""
     new = encoded.where(F.col("rid") >= first_new)
+    _few(new)
     out = None
     for i in range(m):
         pairs = new.alias("a").join(encoded.alias("b"), F.col(f"a.c{i}") == F.col(f"b.c{i}")).where(F.col("a.rid") != F.col("b.rid"))
@@ -137,6 +176,26 @@ def partner_pairs(encoded: DataFrame, m: int, first_new: int) -> DataFrame:
     return out
 
 
+def _few(rows: DataFrame) -> None:
+    if rows.limit(PAIR_ROWS + 1).count() > PAIR_ROWS:
+        raise ValueError(f"pairs are compared of {PAIR_ROWS} rows at most")
+
+
+def check_one(encoded: DataFrame, lhs: int, rhs: int) -> Witness | None:
+    """A violating pair of one candidate, or None; the first group that breaks it ends the job."""
+    v, by = F.col(f"c{rhs}"), [F.col(f"c{i}") for i in bits(lhs)]
+    groups = encoded.groupBy(*(c.alias(f"_k{i}") for i, c in enumerate(by))).agg(F.min(v).alias("lo"), F.max(v).alias("hi"), F.min_by("rid", v).alias("a"), F.max_by("rid", v).alias("b"))
+    row = groups.where("lo < hi").limit(1).collect()
+    return (row[0].a, row[0].b) if row else None
+
+
+def look_up(encoded: DataFrame, rids: DataFrame, lookup_method: str = "hash") -> DataFrame:
+    """Rows by id: "hash" joins with a hash table of the ids, "sorted" merges both sides in order of id."""
+    if lookup_method not in ("hash", "sorted"):
+        raise ValueError(f"no such look-up: {lookup_method}")
+    return encoded.join(rids.select("rid").hint("shuffle_hash" if lookup_method == "hash" else "merge"), "rid", "left_semi")
+
+
 def agree_sets(pairs: DataFrame) -> DataFrame:
     """(mask, rid_a, rid_b, pairs): the different agree sets with one pair each."""
     return pairs.groupBy("mask").agg(F.min(F.struct("rid_a", "rid_b")).alias("p"), F.count("*").alias("pairs")).select("mask", "p.rid_a", "p.rid_b", "pairs")
@@ -144,6 +203,7 @@ def agree_sets(pairs: DataFrame) -> DataFrame:
 
 def all_pair_agree_sets(encoded: DataFrame, m: int) -> DataFrame:
     """Of all pairs of rows, by a nested-loop join: the quadratic baseline, for tiny tables only."""
+    _few(encoded)
     pairs = encoded.alias("a").join(encoded.alias("b"), F.col("a.rid") < F.col("b.rid"))
     return agree_sets(pairs.select(agree_mask(m).alias("mask"), F.col("a.rid").alias("rid_a"), F.col("b.rid").alias("rid_b")))
 

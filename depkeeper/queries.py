@@ -11,7 +11,8 @@ from pyspark.sql import functions as F
 
 from . import consumers, experiments, metrics, oracle, relation
 from .covers import Covers, bits
-from .engines import SparkEngine, local_engine
+from .engines import local_engine
+from .spark_engine import SparkEngine
 from .maintain import Options, ablation_grid, bootstrap, discover_hybrid, discover_induction, discover_levelwise
 from .operators import validate
 from .relation import RelationSpec
@@ -34,7 +35,7 @@ COLUMNS = {
     "conversations": "conv_id turn role text",
     "pages": "page_id url html",
     "benchmark": "item_id text",
-    "lineitem": "l_orderkey l_partkey l_suppkey l_linenumber l_quantity l_returnflag l_linestatus l_shipdate",
+    "lineitem": "l_orderkey l_partkey l_suppkey l_linenumber l_quantity l_extendedprice l_discount l_tax l_returnflag l_linestatus l_shipdate",
 }
 
 
@@ -70,10 +71,13 @@ def minimal_fds_nested_loop(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def minimal_fds_induction(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """From the agree sets of all pairs that share a value; the empty agree set counts as seen, as no column here is constant."""
+    """From the agree sets of all pairs that share a value, and the empty one if fewer pairs than all do."""
     spec, engine = _engine(spark, sf_dir, "customer")
-    pairs = validate.agree_sets(validate.partner_pairs(engine.rows, spec.m, 0)).collect()
-    return relation.fds_frame(spark, spec, discover_induction(spec, [0, *(validate.join_mask(r.mask) for r in pairs)]))
+    pairs = validate.partner_pairs(engine.rows, spec.m, 0).where("rid_a < rid_b").distinct()
+    sets = validate.agree_sets(pairs).collect()
+    n, met = engine.n_rows, sum(r.pairs for r in sets)
+    empty = [0] if met < n * (n - 1) // 2 else []
+    return relation.fds_frame(spark, spec, discover_induction(spec, [*empty, *(validate.join_mask(r.mask) for r in sets)]))
 
 
 def minimal_fds_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -223,11 +227,13 @@ def calendar_fds(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def touched_clusters(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How many clusters of each column of customer the last 100 rows touch."""
-    spec, engine = _engine(spark, sf_dir, "customer")
-    first = engine.n - 100
+    spec = spec_of("customer")
+    rows = relation.with_rids(table(spark, sf_dir, "customer"), ["c_custkey"])
+    rows = relation.encode(rows, relation.build_dictionary(rows, spec), spec)
+    first = rows.agg(F.max("rid")).first()[0] - 99
     out = None
     for i, c in enumerate(spec.columns):
-        t = validate.touched_clusters(engine.rows, i, first).agg(F.count("*").alias("n_touched")).select(F.lit(c).alias("attr"), "n_touched")
+        t = validate.touched_clusters(rows, i, first).agg(F.count("*").alias("n_touched")).select(F.lit(c).alias("attr"), "n_touched")
         out = t if out is None else out.unionByName(t)
     return out
 

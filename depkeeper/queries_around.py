@@ -9,7 +9,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import consumers, metrics, oracle, relation
-from .engines import SparkEngine, local_engine
+from .engines import local_engine
+from .spark_engine import SparkEngine
 from .experiments import Replay
 from .maintain import Options, ablation_grid, bootstrap, discover_hybrid
 from .covers import Covers
@@ -38,12 +39,19 @@ def dictionary_values(spark: SparkSession, sf_dir: str) -> DataFrame:
     return relation.build_dictionary(table(spark, sf_dir, "customer"), spec).select("attr", "value", "size")
 
 
+def _encoded(spark: SparkSession, sf_dir: str, name: str, spec: RelationSpec, order: list[str]) -> tuple[DataFrame, DataFrame]:
+    """Rows numbered in order and encoded by the dictionary of their values, and that dictionary."""
+    rows = relation.with_rids(table(spark, sf_dir, name), order)
+    d = relation.build_dictionary(rows, spec)
+    return relation.encode(rows, d, spec), d
+
+
 def encode_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Encoded customers, each code shown as the first row that has it, which does not depend on how values are numbered."""
-    spec, engine = _engine(spark, sf_dir, "customer")
-    out = engine.rows.select("rid", *(f"c{i}" for i in range(spec.m)))
+    spec = spec_of("customer")
+    out = rows = _encoded(spark, sf_dir, "customer", spec, ["c_custkey"])[0]
     for i, c in enumerate(spec.columns):
-        heads = engine.rows.groupBy(f"c{i}").agg(F.min("rid").alias(c))
+        heads = rows.groupBy(f"c{i}").agg(F.min("rid").alias(c))
         out = out.join(heads, f"c{i}")
     return out.select("rid", *spec.columns)
 
@@ -91,21 +99,30 @@ def partner_agree_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def surviving_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Customers' ids and names after deletes by key, decoded from the state."""
+    """Customers' ids and names without those whose rows died, decoded."""
     spec = RelationSpec("c", ("c_custkey", "c_name"), "c_custkey")
-    c = table(spark, sf_dir, "customer")
-    engine = SparkEngine(spark, spec, c)
-    engine.delete([r.c_custkey for r in c.where("c_custkey % 13 = 5 AND c_custkey < 1000").select("c_custkey").collect()])
-    return relation.decode(engine.rows, engine._dict, spec).select("c_custkey", "c_name")
+    rows, d = _encoded(spark, sf_dir, "customer", spec, ["c_custkey"])
+    dead = relation.with_rids(table(spark, sf_dir, "customer"), ["c_custkey"]).where("c_custkey % 13 = 5 AND c_custkey < 1000")
+    return relation.decode(validate.surviving(rows, dead), d, spec).select("c_custkey", "c_name")
 
 
 def stale_witnesses(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Non-dependencies of nation whose pair of proof loses a row when the nations of regions 0 to 2 go."""
+    """Maximal non-dependencies of nation, whether their pair of proof proves them, and whether it is stale exactly if it loses a row when the nations of regions 0 to 2 go."""
     spec = spec_of("nation")
     n = table(spark, sf_dir, "nation").orderBy("n_nationkey")
     keeper = bootstrap(spec, local_engine(spec, n, "n_nationkey"))
-    dead = n.where("n_regionkey < 3").select(F.col("n_nationkey").cast("long").alias("rid"))
-    return validate.stale_witnesses(keeper.tables(spark)["negative_cover"].where("rid_a is not null"), dead)
+    ids = {rid: key for key, rid in keeper.engine.locate([r.n_nationkey for r in n.select("n_nationkey").collect()]).items()}  # 25 nations
+    names = spark.createDataFrame(list(ids.items()), "rid long, key int")
+    dead = n.where("n_regionkey < 3").join(names, F.col("n_nationkey") == F.col("key")).select("rid")
+    proofs = keeper.tables(spark)["negative_cover"]
+    stale = validate.stale_witnesses(proofs.where("rid_a is not null"), dead).select("lhs", "rhs", F.lit(True).alias("listed"))
+    rows = lambda x: n.join(names, F.col("n_nationkey") == F.col("key")).select(F.col("rid").alias(f"rid_{x}"), F.struct(*spec.columns).alias(x))
+    both = proofs.join(rows("a"), "rid_a").join(rows("b"), "rid_b").join(stale, ["lhs", "rhs"], "left")
+    same = lambda c: F.col(f"a.{c}").eqNullSafe(F.col(f"b.{c}"))
+    agrees = F.forall(F.split("lhs", ","), lambda c: F.coalesce(*(F.when(c == x, same(x)) for x in spec.columns), F.lit(True)))
+    differs = F.coalesce(*(F.when(F.col("rhs") == x, ~same(x)) for x in spec.columns))
+    loses = (F.col("a.n_regionkey") < 3) | (F.col("b.n_regionkey") < 3)
+    return both.select("lhs", "rhs", (agrees & differs).alias("proves"), (loses == F.coalesce("listed", F.lit(False))).alias("judged"))
 
 
 def group_histograms(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -289,7 +306,7 @@ def _registry() -> tuple[dict[str, Query], dict[str, str]]:
     last = "(SELECT * FROM customer ORDER BY c_custkey DESC LIMIT 50)"
     add("partner_agree_sets", partner_agree_sets, f"SELECT DISTINCT concat_ws(',', {agree}) AS agree FROM {last} a JOIN customer b ON a.c_custkey <> b.c_custkey AND (a.c_nationkey = b.c_nationkey OR a.c_mktsegment = b.c_mktsegment)")
     add("surviving_rows", surviving_rows, "SELECT CAST(c_custkey AS VARCHAR) AS c_custkey, c_name FROM customer WHERE NOT (c_custkey % 13 = 5 AND c_custkey < 1000)")
-    add("stale_witnesses", stale_witnesses)
+    add("stale_witnesses", stale_witnesses, f"SELECT lhs, rhs, true AS proves, true AS judged FROM ({oracle.maximal_non_fds('SELECT * FROM nation', COLUMNS['nation'].split())})")
     add("violating_pairs", lambda spark, sf: validate.violating_pairs(table(spark, sf, "orders"), ["o_custkey"], "o_orderstatus", "o_orderkey"),
         "SELECT o_custkey, min(k) AS key_a, max(k) AS key_b FROM (SELECT o_custkey, min(o_orderkey) AS k FROM orders GROUP BY o_custkey, o_orderstatus) GROUP BY 1 HAVING min(k) < max(k)")
     add("top_violations", lambda spark, sf: validate.top_violations(table(spark, sf, "orders"), ["o_custkey"], "o_orderpriority", 15),

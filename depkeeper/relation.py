@@ -7,7 +7,6 @@ row id that grows and is never used again.
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from dataclasses import dataclass
 
@@ -38,14 +37,11 @@ class RelationSpec:
 
 
 def shared_path(spark: SparkSession, name: str) -> str:
-    """A new path in the folder that all executors share (``spark.checkpoint.dir``)."""
+    """A new path in the folder that driver and executors share: ``spark.checkpoint.dir``, the session's checkpoint folder, or else the warehouse."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         known = spark.sparkContext._jsc.sc().getCheckpointDir()
-        if known.isEmpty():
-            spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="depkeeper-"))
-            known = spark.sparkContext._jsc.sc().getCheckpointDir()
-        root = known.get()
+        root = known.get() if known.isDefined() else spark.conf.get("spark.sql.warehouse.dir")
     return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 
@@ -60,18 +56,33 @@ def shared_table(df: DataFrame, name: str) -> DataFrame:
 LONG_VALUE = 64
 
 
-def canonical(c: Column, kind: T.DataType) -> Column:
-    """A value as a string that is equal exactly for equal values; null stays null."""
+def _text(c: Column, kind: T.DataType) -> Column:
+    """Equal strings exactly for equal values; null for null."""
     if isinstance(kind, T.MapType):
-        c, kind = F.array_sort(F.map_entries(c)), T.ArrayType(T.StringType())
-    if isinstance(kind, (T.ArrayType, T.StructType)):
-        text = F.to_json(F.struct(c.alias("v")))
+        text = F.to_json(F.array_sort(F.transform(F.map_entries(c), lambda e: F.array(_part(e["key"], kind.keyType), _part(e["value"], kind.valueType)))))
+    elif isinstance(kind, T.ArrayType):
+        text = F.to_json(F.transform(c, lambda x: _part(x, kind.elementType)))
+    elif isinstance(kind, T.StructType):
+        text = F.to_json(F.array(*(_part(c[f.name], f.dataType) for f in kind.fields)))
     elif isinstance(kind, (T.DoubleType, T.FloatType)):
         text = F.when(F.isnan(c), F.lit("NaN")).otherwise((c + F.lit(0.0)).cast("string"))
+    elif isinstance(kind, T.TimestampType):
+        text = F.unix_micros(c).cast("string")  # a wall clock's hour comes twice a year
     elif isinstance(kind, T.BinaryType):
         text = F.hex(c)
     else:
         text = c.cast("string")
+    return F.when(c.isNotNull(), text)
+
+
+def _part(c: Column, kind: T.DataType) -> Column:
+    """A value inside another: null has a mark of its own."""
+    return F.coalesce(F.concat(F.lit("="), _text(c, kind)), F.lit("~"))
+
+
+def canonical(c: Column, kind: T.DataType) -> Column:
+    """A value as a string that is equal exactly for equal values, of nested types element by element; null stays null."""
+    text = _text(c, kind)
     return F.when(F.length(text) > LONG_VALUE, F.concat(F.lit("#"), F.sha2(text, 256))).otherwise(F.concat(F.lit("="), text))
 
 
@@ -113,12 +124,51 @@ def with_rids(df: DataFrame, order: list[str], first: int = 0) -> DataFrame:
     return sorted_.join(F.broadcast(starts), "_part").withColumn("rid", F.col("_start") + F.col("_seq") - F.col("_low")).drop("_part", "_seq", "_low", "_n", "_start")
 
 
+#: A column's dictionary of up to so many values is sent to all tasks; a larger one is joined by value.
+BROADCAST_VALUES = 200_000
+
+
 def encode(df: DataFrame, dictionary: DataFrame, spec: RelationSpec) -> DataFrame:
-    """(rid, c0, c1, ...): codes for values; with null_mode "distinct" a null gets a negative code of its own row."""
-    cells = long_values(df, spec)
-    coded = cells.join(dictionary.select(F.col("attr").alias("of"), F.col("value").alias("known"), "code"), (F.col("attr") == F.col("of")) & F.col("value").eqNullSafe(F.col("known")), "left")
-    code = F.when(F.col("value").isNull(), -1 - F.col("rid")).otherwise(F.col("code")) if spec.null_mode == "distinct" else F.col("code")
-    return coded.groupBy("rid").agg(*(F.max(F.when(F.col("attr") == i, code)).alias(f"c{i}") for i in range(spec.m)))
+    """(rid, c0, c1, ...): codes for values; with null_mode "distinct" a null gets a negative code of its own row.
+
+    Rows stay whole: each column meets its own dictionary. A column of few values
+    moves no row; one of many is joined by value, where no value is frequent.
+    """
+    sizes = {r.attr: r.n for r in dictionary.groupBy("attr").agg(F.count("*").alias("n")).collect()}  # a row a column
+    out = canonicalise(df, spec, "rid").select("rid", *(F.col(c).alias(f"_v{i}") for i, c in enumerate(spec.columns)))
+    for i in range(spec.m):
+        own = dictionary.where(F.col("attr") == i).select(F.col("value").alias("_known"), F.col("code").alias(f"c{i}"))
+        if sizes.get(i, 0) <= BROADCAST_VALUES:
+            own = F.broadcast(own)
+        out = out.join(own, F.col(f"_v{i}").eqNullSafe(F.col("_known")), "left").drop("_known")
+        if spec.null_mode == "distinct":
+            out = out.withColumn(f"c{i}", F.when(F.col(f"_v{i}").isNull(), -1 - F.col("rid")).otherwise(F.col(f"c{i}")))
+    return out.select("rid", *(f"c{i}" for i in range(spec.m)))
+
+
+#: Codes by hash lie below; those that tell colliding values apart start here.
+CODE_SPACE = 1 << 62
+
+
+def hashed_codes(df: DataFrame, spec: RelationSpec, rid: Column, renamed: dict[tuple[int, int, int], int] | None = None, space: int = CODE_SPACE) -> list[tuple[Column, Column]]:
+    """(code, check) of each column: two hashes of the canonical value, so rows are encoded where they are, without a dictionary.
+
+    renamed: (column, code, check) -> another code, for a value whose code another
+    value of its column had first. With null_mode "distinct" a null has a code of its row.
+    """
+    kinds = {f.name: f.dataType for f in df.schema.fields}
+    out = []
+    for i, c in enumerate(spec.columns):
+        value = canonical(F.col(c), kinds[c])
+        known = F.coalesce(value, F.lit("~"))
+        code, check = F.xxhash64(known).bitwiseAND(F.lit(space - 1)), F.xxhash64(F.concat(F.lit("check"), known))
+        for (attr, was, other), new in (renamed or {}).items():  # a few, if any
+            if attr == i:
+                code = F.when((code == was) & (check == other), F.lit(new)).otherwise(code)
+        if spec.null_mode == "distinct":
+            code = F.when(value.isNull(), -1 - rid).otherwise(code)
+        out.append((code.cast("long"), check))
+    return out
 
 
 def decode(encoded: DataFrame, dictionary: DataFrame, spec: RelationSpec) -> DataFrame:
@@ -167,11 +217,16 @@ def column_profile(df: DataFrame, spec: RelationSpec) -> DataFrame:
 
 
 def fds_frame(spark: SparkSession, spec: RelationSpec, fds) -> DataFrame:
-    """(lhs, rhs, arity): left sides as names in column order, comma-joined."""
+    """(lhs, rhs, arity): left sides as names in column order, comma-joined for reading; where names may hold commas use ``fds_arrays``."""
     rows = [(",".join(spec.names(lhs)), spec.columns[rhs], lhs.bit_count()) for lhs, rhs in fds]
     return spark.createDataFrame(rows, "lhs string, rhs string, arity int")
 
 
+def fds_arrays(spark: SparkSession, spec: RelationSpec, fds) -> DataFrame:
+    """(lhs, rhs): left sides as arrays of names in column order."""
+    return spark.createDataFrame([(spec.names(lhs), spec.columns[rhs]) for lhs, rhs in fds], "lhs array<string>, rhs string")
+
+
 def load_relation(spark: SparkSession, path: str, spec: RelationSpec, where: str | None = None) -> DataFrame:
     """The relation's columns of a Parquet table; the condition reaches the scan."""
     df = spark.read.parquet(path)

@@ -3,7 +3,8 @@ from dataclasses import replace
 
 import pytest
 from depkeeper.covers import children, parents
-from depkeeper.engines import LocalEngine, SparkEngine
+from depkeeper.engines import LocalEngine
+from depkeeper.spark_engine import SparkEngine
 from depkeeper.maintain import Maintainer, Options, ablation_grid, bootstrap, discover_hybrid, discover_induction, discover_levelwise
 from depkeeper.operators import validate
 from depkeeper.relation import RelationSpec
