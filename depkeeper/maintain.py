@@ -230,12 +230,13 @@ class Maintainer:
         self.batch_id += 1
         came, went = self.covers.pos.came(), self.covers.pos.went()
         name = self.batch_id if batch_id is None else batch_id
-        self.engine.commit(lambda: self._record(batch_id), self._base)
+        if batch_id is not None:
+            self._last_id = batch_id
+        self.engine.commit(self._record, self._base)
         now = dict(self.engine.counters) | {"flips": self.covers.flips, "skipped": self._skipped}
         out = BatchResult(name, n, 1e3 * (time.perf_counter() - began), came, went, {k: now[k] - counted[k] for k in now}, self._levels, self._rounds, ignored)
         self.log.append(out)
         if batch_id is not None:
-            self._last_id = max(batch_id, self._last_id or batch_id)
             self._done[batch_id] = out
             while len(self._done) > KEPT_RESULTS:
                 del self._done[next(iter(self._done))]
@@ -243,11 +244,11 @@ class Maintainer:
 
     # What lasts -----------------------------------------------------------
 
-    def _record(self, last_id: int | None) -> dict:
+    def _record(self) -> dict:
         """What this batch changed in the covers."""
         c = self.covers
         return {
-            "batch": self.batch_id, "last_id": last_id if last_id is not None else self._last_id, "came": sorted(c.pos.came()), "went": sorted(c.pos.went()),
+            "batch": self.batch_id, "last_id": self._last_id, "came": sorted(c.pos.came()), "went": sorted(c.pos.went()),
             "neg_came": sorted(c.neg.came()), "neg_went": sorted(c.neg.went()), "proofs": [[*fd, *(c.witness.get(fd) or ())] for fd in sorted(c.changed_witness)],
         }
 
@@ -465,12 +466,12 @@ def bootstrap(spec: RelationSpec, engine, options: Options | None = None, fds: I
     """A maintainer from given minimal dependencies, or from a static discovery, whose pairs of proof it takes over."""
     if fds is not None:
         out = Maintainer(spec, engine, fds, options)
-        engine.commit(lambda: out._record(None), out._base)
+        engine.commit(out._record, out._base)
         return out
     found = discover_hybrid(spec, engine)
     out = Maintainer(spec, engine, found.pos, options)
     for fd, pair in found.witness.items():
         if fd in out.covers.neg:
             out.covers.prove(fd, pair)
-    engine.commit(lambda: out._record(None), out._base)
+    engine.commit(out._record, out._base)
     return out

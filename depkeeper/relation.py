@@ -162,9 +162,9 @@ def hashed_codes(df: DataFrame, spec: RelationSpec, rid: Column, renamed: dict[t
         value = canonical(F.col(c), kinds[c])
         known = F.coalesce(value, F.lit("~"))
         code, check = F.xxhash64(known).bitwiseAND(F.lit(space - 1)), F.xxhash64(F.concat(F.lit("check"), known))
-        for (attr, was, other), new in (renamed or {}).items():  # a few, if any
-            if attr == i:
-                code = F.when((code == was) & (check == other), F.lit(new)).otherwise(code)
+        others = {known: new for known, new in (renamed or {}).items() if known[0] == i}  # a few, if any
+        if others:
+            code = F.coalesce(*(F.when((code == was) & (check == other), F.lit(new)) for (_, was, other), new in others.items()), code)
         if spec.null_mode == "distinct":
             code = F.when(value.isNull(), -1 - rid).otherwise(code)
         out.append((code.cast("long"), check))

@@ -491,7 +491,7 @@ class SparkEngine:
         self.counters["validations"] += sum(x.bit_count() for x in cands.values())
         if first_new is not None and first_new >= self.n:
             return {}
-        local = first_new is None or first_new not in self._log and not self._fresh or self._fresh[:1] == [first_new]
+        local = first_new is None or self._fresh[:1] == [first_new]
         if first_new is not None and (not local or prune == "none"):
             return self._on_tables(cands, first_new if prune != "none" else None, prune)
         bad = self._locally(cands, None if first_new is None else self._first_new, prune)
