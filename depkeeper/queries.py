@@ -243,47 +243,37 @@ def history_state(workload: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     return history.state(rows).drop("i")
 
 
-def _maintained(workload: str, spark: SparkSession, sf_dir: str, size: int = 100, options: Options | None = None):
-    history, numbered = WORKLOADS[workload].load(spark, sf_dir)
-    rows = [tuple(r)[1:] for r in numbered.orderBy("i").collect()]  # a history's rows, as many as it names
-    engine = local_engine(history.spec, spark.createDataFrame([], numbered.drop("i").schema))
-    engine.insert(rows[: history.n0], range(history.n0))
-    keeper = bootstrap(history.spec, engine, options)
-    for ins, keys, gone in history.batches(rows, size):
-        keeper.apply_batch(ins, gone, keys=keys)
-    return keeper
+def _maintained(workload: str, spark: SparkSession, sf_dir: str, parts: int | None = None, size: int = 100, options: Options | None = None, on_spark: bool = False):
+    """A maintainer after a whole history, in batches of ``size`` changes or in so many parts."""
+    replay = experiments.Replay(spark, sf_dir, workload, on_spark)
+    return replay.run(-(-replay.history.ops // parts) if parts else size, options)[0]
 
 
 def maintained_fds(workload: str, size: int, spark: SparkSession, sf_dir: str) -> DataFrame:
-    keeper = _maintained(workload, spark, sf_dir, size)
+    keeper = _maintained(workload, spark, sf_dir, size=size)
     return relation.fds_frame(spark, keeper.spec, keeper.covers.pos)
 
 
 def maintained_non_fds(workload: str, spark: SparkSession, sf_dir: str) -> DataFrame:
-    keeper = _maintained(workload, spark, sf_dir, 250)
+    keeper = _maintained(workload, spark, sf_dir, size=250)
     return relation.fds_frame(spark, keeper.spec, keeper.covers.neg)
 
 
 def maintained_on_spark(workload: str, size: int, spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The same, with the relation in distributed tables."""
-    history, numbered = WORKLOADS[workload].load(spark, sf_dir)
-    rows = [tuple(r)[1:] for r in numbered.orderBy("i").collect()]
-    keeper = bootstrap(history.spec, SparkEngine(spark, history.spec, numbered.where(F.col("i") < history.n0), "i"))
-    for ins, keys, gone in history.batches(rows, size):
-        keeper.apply_batch(ins, gone, keys=keys)
+    """The same, with the relation in distributed tables and a log."""
+    keeper = _maintained(workload, spark, sf_dir, size=size, on_spark=True)
     return relation.fds_frame(spark, keeper.spec, keeper.covers.pos)
 
 
 def fd_delta(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What a whole history changes."""
-    history, numbered = WORKLOADS["W1s"].load(spark, sf_dir)
-    engine = local_engine(history.spec, numbered.where(F.col("i") < history.n0).drop("i"))
-    first = relation.fds_frame(spark, history.spec, discover_levelwise(history.spec, engine).pos)
-    return consumers.fd_delta(first, maintained_fds("W1s", 100, spark, sf_dir))
+    keeper = _maintained("W1s", spark, sf_dir)
+    return consumers.fd_delta(relation.fds_frame(spark, keeper.spec, keeper.initial), relation.fds_frame(spark, keeper.spec, keeper.covers.pos))
 
 
 def fd_timeline(spark: SparkSession, sf_dir: str) -> DataFrame:
-    keeper = _maintained("W6s", spark, sf_dir, 1000)
+    """When each dependency of events held, in quarters of the history."""
+    keeper = _maintained("W6s", spark, sf_dir, parts=4)
     return consumers.fd_timeline(metrics.fd_changes(spark, keeper, initial=True), keeper.batch_id)
 
 
@@ -291,12 +281,22 @@ def ablation_counters(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Work of each combination of strategies on the same history: counts, not times."""
     out = None
     for name, options in ablation_grid().items():
-        log = metrics.batch_log(spark, _maintained("W2s", spark, sf_dir, 500, options), name)
+        log = metrics.batch_log(spark, _maintained("W2s", spark, sf_dir, size=500, options=options), name)
         log = log.groupBy("config").agg(*(F.sum(c).alias(c) for c in ("validations", "skipped", "rows_examined", "pairs_compared")))
         out = log if out is None else out.unionByName(log)
     return out
 
 
+def ablation_fds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What each combination of strategies ends with."""
+    out = None
+    for name, options in ablation_grid().items():
+        keeper = _maintained("W1s", spark, sf_dir, options=options)
+        fds = relation.fds_frame(spark, keeper.spec, keeper.covers.pos).withColumn("config", F.lit(name))
+        out = fds if out is None else out.unionByName(fds)
+    return out
+
+
 def history_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
     history, _ = WORKLOADS["W2s"].load(spark, sf_dir)
     return metrics.profile_history(history.ops_frame(spark)).select("op", "n")
@@ -328,12 +328,7 @@ _GEO = {
 
 def _history_args(w: str) -> tuple:
     x = WORKLOADS[w]
-    return (*_GEO[w], x.n0, x.ops, x.p_ins, x.p_del)
-
-
-def _first_rows(w: str) -> str:
-    rel, cols, order = _GEO[w]
-    return f"SELECT {', '.join(cols)} FROM ({rel}) q ORDER BY {order} LIMIT {WORKLOADS[w].n0}"
+    return (*_GEO[w], x.n0, x.p_ins, x.p_del)
 
 
 _EVENT_CHANGES = """e AS (SELECT *, event_id % 10 = 0 AS gone, lag(event_id % 10 = 0) OVER w AS was_gone, lag(event_type) OVER w AS prior FROM events WINDOW w AS (PARTITION BY user_id ORDER BY event_id)),
@@ -388,23 +383,21 @@ SELECT batch_id, user_id, CASE WHEN had THEN was END AS was, CASE WHEN has THEN
     add("geo_rollup", geo_rollup, "SELECT coalesce(n_regionkey, -1) AS n_regionkey, coalesce(n_name, 'all') AS n_name, count(*) AS n_rows, GROUPING_ID(n_regionkey, n_name) AS level FROM nation GROUP BY ROLLUP (nation.n_regionkey, nation.n_name)")
     add("touched_clusters", touched_clusters, " UNION ALL ".join(f"SELECT '{c}' AS attr, count(DISTINCT {c}) AS n_touched FROM (SELECT * FROM customer ORDER BY c_custkey DESC LIMIT 100)" for c in cust))
     for w in ("W1s", "W2s", "W4s"):
-        args = _history_args(w)
-        add(f"history_state_{w.lower()}", partial(history_state, w), f"WITH {oracle.history_ctes(*args)} {oracle.history_state(*args)}")
-    for w, size in (("W1s", 100), ("W2s", 100), ("W4s", 100), ("W6s", 100)):
-        add(f"maintained_fds_{w.lower()}", partial(maintained_fds, w, size), oracle.fds_after_history(*_history_args(w)))
+        add(f"history_state_{w.lower()}", partial(history_state, w), oracle.history_state(*_history_args(w)))
+    for w in ("W1s", "W2s", "W4s", "W6s"):
+        add(f"maintained_fds_{w.lower()}", partial(maintained_fds, w, 100), oracle.fds_after_history(*_history_args(w)))
+        add(f"maintained_on_spark_{w.lower()}", partial(maintained_on_spark, w, 100), s[f"maintained_fds_{w.lower()}"])
     for w in ("W1s", "W2s"):
-        add(f"maintained_non_fds_{w.lower()}", partial(maintained_non_fds, w), oracle.fds_after_history(*_history_args(w), pick=oracle.maximal_non_fds))
-    add("maintained_on_spark_w1s", partial(maintained_on_spark, "W1s", 400), s["maintained_fds_w1s"])
-    add("maintained_on_spark_w6s", partial(maintained_on_spark, "W6s", 4500), s["maintained_fds_w6s"])
-    before = oracle.minimal_fds(_first_rows("W1s"), _GEO["W1s"][1])
-    after = s["maintained_fds_w1s"]
+        add(f"maintained_non_fds_{w.lower()}", partial(maintained_non_fds, w), oracle.fds_after_history(*_history_args(w), maximal=True))
+    before, after = oracle.fds_before_history(*_history_args("W1s")), s["maintained_fds_w1s"]
     add("fd_delta", fd_delta, f"WITH x AS ({before}), y AS ({after}) SELECT *, 'appeared' AS change FROM (SELECT * FROM y EXCEPT ALL SELECT * FROM x) UNION ALL SELECT *, 'vanished' AS change FROM (SELECT * FROM x EXCEPT ALL SELECT * FROM y)")
-    add("fd_timeline", fd_timeline)
+    add("fd_timeline", fd_timeline, oracle.timeline(*_history_args("W6s"), step="ops // 4"))
     add("ablation_counters", ablation_counters)
-    add("flips_by_batch_size", experiments.flips_by_batch_size)
+    add("ablation_fds", ablation_fds, f"WITH fds AS ({after}) " + " UNION ALL ".join(f"SELECT *, '{name}' AS config FROM fds" for name in ablation_grid()))
+    add("flips_by_batch_size", experiments.flips_by_batch_size, " UNION ALL ".join(f"SELECT * FROM ({oracle.signalled(*_history_args('W1s'), step=n)})" for n in (10, 50, 200)))
     add("flips_by_order", experiments.flips_by_order)
     x = WORKLOADS["W2s"]
-    add("history_profile", history_profile, f"SELECT CASE WHEN 389 * j % 1000 < {x.p_ins} THEN 'I' WHEN 389 * j % 1000 < {x.p_ins + x.p_del} THEN 'D' ELSE 'U' END AS op, count(*) AS n FROM range({x.ops}) t(j) GROUP BY 1")
+    add("history_profile", history_profile, f"SELECT CASE WHEN 389 * j % 1000 < {x.p_ins} THEN 'I' WHEN 389 * j % 1000 < {x.p_ins + x.p_del} THEN 'D' ELSE 'U' END AS op, count(*) AS n FROM (SELECT unnest(range(1000 * ((n - n0 + {x.p_ins - 1}) // {x.p_ins}))) AS j FROM (SELECT n, greatest(1, n * {x.n0} // 1000) AS n0 FROM (SELECT count(*) AS n FROM customer))) GROUP BY 1")
     return q, s
 
 

@@ -211,18 +211,22 @@ def fd_change_log(spark: SparkSession, sf_dir: str) -> DataFrame:
     return net.where("net <> 0").select("lhs", "rhs", F.when(F.col("net") > 0, "appeared").otherwise("vanished").alias("change"))
 
 
+def _line(spark: SparkSession, sf_dir: str, workload: str, parts: int) -> tuple[DataFrame, int]:
+    replay = Replay(spark, sf_dir, workload)
+    keeper, _ = replay.run(-(-replay.history.ops // parts))
+    return consumers.fd_timeline(metrics.fd_changes(spark, keeper, initial=True), keeper.batch_id), keeper.batch_id
+
+
 def fds_as_of(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """What held after batches 2, 5 and 8 of inserts, from the timeline."""
-    keeper, _ = Replay(spark, sf_dir, "W6s").run(1000)
-    line = consumers.fd_timeline(metrics.fd_changes(spark, keeper, initial=True), keeper.batch_id)
+    """What held after batches 2, 5 and 8 of ten of inserts, from the timeline."""
+    line, _ = _line(spark, sf_dir, "W6s", 10)
     return consumers.fds_as_of_each(line, spark.createDataFrame([(2,), (5,), (8,)], "batch_id long"))
 
 
 def interesting_fds(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Dependencies that held in nine of ten batches, with at most two columns on the left."""
-    keeper, _ = Replay(spark, sf_dir, "W2s").run(250)
-    line = consumers.fd_timeline(metrics.fd_changes(spark, keeper, initial=True), keeper.batch_id)
-    return consumers.interesting(line, keeper.batch_id + 1)
+    line, last = _line(spark, sf_dir, "W2s", 10)
+    return consumers.interesting(line, last + 1)
 
 
 def ablation_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -339,8 +343,8 @@ SELECT user_id, count(*) AS n_sessions, max(n) AS longest FROM c GROUP BY 1""")
     add("events_with_props", events_with_props, oracle.minimal_fds("SELECT *, hour(ts) AS hour, CAST(regexp_extract(props, '\"k\": (-?[0-9]+)', 1) AS BIGINT) AS k FROM events", ["event_id", "user_id", "event_type", "hour", "k", "props"]))
     add("fd_change_log", fd_change_log, f"SELECT lhs, rhs, change FROM ({done['fd_delta']})")
     w6 = _history_args("W6s")
-    add("fds_as_of", fds_as_of, " UNION ALL ".join(f"SELECT CAST({b} AS BIGINT) AS batch_id, lhs, rhs FROM ({oracle.fds_after_history(*w6[:4], 1000 * b, *w6[5:])})" for b in (2, 5, 8)))
-    add("interesting_fds", interesting_fds)
+    add("fds_as_of", fds_as_of, f"SELECT b AS batch_id, lhs, rhs FROM ({oracle.fds_over_time(*w6, 'ops // 10', points='b IN (2, 5, 8)')})")
+    add("interesting_fds", interesting_fds, f"SELECT lhs, rhs, CAST(count(*) AS BIGINT) AS lifetime FROM ({oracle.fds_over_time(*_history_args('W2s'), 'ops // 10')}) WHERE arity <= 2 GROUP BY lhs, rhs HAVING count(*) >= 0.9 * 11")
     add("ablation_matrix", ablation_matrix)
     add("batch_summary", batch_summary, "SELECT event_type AS relation, round(sum(value) / 1000, 3) AS runtime_s, round(1000 * count(*) / sum(value), 3) AS changes_per_s, round(avg(value), 3) AS avg_ms, " + ", ".join(f"round(quantile_cont(value, 0.{p}), 3) AS p{p}_ms" for p in (99, 95, 90)) + " FROM events GROUP BY 1")
     add("maintained_declared_keys_w6s", partial(maintained_with, "W6s", Options(keys=(1,))), done["maintained_fds_w6s"])

@@ -6,11 +6,10 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..relation import RelationSpec
+from ..relation import RelationSpec, with_rids
 
 
 def change_schema(row: T.StructType, key: T.DataType | None = None) -> T.StructType:
@@ -151,5 +150,6 @@ class DonorHistory:
 
 
 def numbered(df: DataFrame, spec: RelationSpec, order: list[str], most: int) -> DataFrame:
-    """(i, columns): the first ``most`` rows in order, numbered from 0; a history's rows, so few enough for one task."""
-    return df.orderBy(*order).limit(most).withColumn("i", (F.row_number().over(W.orderBy(*order)) - 1).cast("long")).select("i", *spec.columns)
+    """(i, columns): the first ``most`` rows in order, numbered from 0 by ranges."""
+    rows = with_rids(df.select(*spec.columns, *(c for c in order if c not in spec.columns)), order).withColumnRenamed("rid", "i")
+    return rows.where(F.col("i") < most).select("i", *spec.columns)

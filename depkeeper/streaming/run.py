@@ -15,20 +15,26 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
 from ..maintain import BatchResult, Maintainer
+from ..relation import shared_table
 from ..sources.changes import collapse
+from ..spark_engine import LOCAL_DELTA, SparkEngine
 
 
 def apply_changes(maintainer: Maintainer, changes: DataFrame, batch_id: int, signal: Callable[[BatchResult], None] | None = None) -> BatchResult:
-    """Applies one batch of (seq, op, key, before, after); it comes to the driver, which bounds the batch's size, not the relation's."""
-    if batch_id in maintainer._done:
-        return maintainer._done[batch_id]
-    net = collapse(changes).collect()
-    spec = maintainer.spec
-    in_place = all(r.before is not None and r.after is not None for r in net)
-    touched = sum(1 << i for i, c in enumerate(spec.columns) if any(r.before[c] != r.after[c] for r in net)) if in_place else None
-    ins = [r for r in net if r.after is not None]
-    gone = [r.key for r in net if r.before is not None]
-    out = maintainer.apply_batch([tuple(r.after[c] for c in spec.columns) for r in ins], gone, batch_id, [r.key for r in ins], touched)
+    """Applies one batch of (seq, op, key, before, after). Up to ``LOCAL_DELTA`` cells of net changes pass through the driver; a larger batch stays in tables."""
+    if (before := maintainer.applied(batch_id)) is not None:
+        return before
+    spec, engine = maintainer.spec, maintainer.engine
+    net = shared_table(collapse(changes), "batch")
+    if isinstance(engine, SparkEngine) and net.count() * spec.m > LOCAL_DELTA:
+        rows = net.where("after is not null").select("after.*", F.col("key").cast("string").alias("_key"))
+        out = maintainer.apply_tables(rows, net.where("before is not null").select("key"), batch_id)
+    else:
+        found = net.collect()  # of a checked size, or for an engine whose relation has one
+        in_place = all(r.before is not None and r.after is not None for r in found)
+        touched = sum(1 << i for i, c in enumerate(spec.columns) if any(r.before[c] != r.after[c] for r in found)) if in_place else None
+        ins = [r for r in found if r.after is not None]
+        out = maintainer.apply_batch([tuple(r.after[c] for c in spec.columns) for r in ins], [r.key for r in found if r.before is not None], batch_id, [r.key for r in ins], touched)
     if signal:
         signal(out)
     return out

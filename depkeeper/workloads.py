@@ -88,11 +88,15 @@ def events(spark, sf_dir):
 
 @dataclass(frozen=True)
 class Workload:
-    """relation: a function above; the history's numbers; stands_for: the published relation it takes the place of."""
+    """relation: a function above; the history's numbers; stands_for: the published relation it takes the place of.
+
+    Without a number of changes the history takes in the whole table: n0 of a
+    thousand rows are there at first, and changes go on until all others came.
+    """
 
     relation: object
     n0: int
-    ops: int
+    ops: int | None
     p_ins: int
     p_del: int
     stands_for: str = ""
@@ -101,8 +105,13 @@ class Workload:
         """The history, and its rows numbered from 0."""
         df, cols, order = self.relation(spark, sf_dir)
         spec = RelationSpec(self.relation.__name__, tuple(cols))
-        history = DonorHistory(spec, self.n0, self.ops, self.p_ins, self.p_del)
-        return history, numbered(df, spec, order, self.n0 + self.ops)
+        n0, ops = self.n0, self.ops
+        if ops is None:
+            total = df.count()
+            n0 = max(1, total * self.n0 // 1000)
+            ops = 1000 * -(-(total - n0) // self.p_ins)
+            return DonorHistory(spec, n0, ops, self.p_ins, self.p_del), numbered(df, spec, order, total)
+        return DonorHistory(spec, n0, ops, self.p_ins, self.p_del), numbered(df, spec, order, n0 + ops)
 
 
 WORKLOADS = {
@@ -115,8 +124,10 @@ WORKLOADS = {
     "W5": Workload(lines, 550_000, 25_470, 618, 37, "artist"),
     "W5n": Workload(lines_narrow, 550_000, 25_470, 618, 37, "artist, narrow"),
     "W6": Workload(events, 1054, 10_000, 1000, 0, "claims"),
-    "W1s": Workload(supplier_geo, 62, 800, 43, 2),
-    "W2s": Workload(customer_geo, 1000, 5000, 10, 6),
-    "W4s": Workload(orders_narrow, 1245, 2000, 961, 0),
-    "W6s": Workload(events, 1054, 8946, 1000, 0),
+    "W2l": Workload(customer_geo, 1600, 361_828, 10, 6, "disease, all its changes"),
+    "W6l": Workload(events, 1054, 98_946, 1000, 0, "claims, all events"),
+    "W1s": Workload(supplier_geo, 620, None, 43, 2),
+    "W2s": Workload(customer_geo, 970, None, 10, 6),
+    "W4s": Workload(orders_narrow, 900, None, 961, 0),
+    "W6s": Workload(events, 900, None, 1000, 0),
 }
