@@ -370,27 +370,31 @@ class Maintainer:
             for fd, pair in still.items():
                 if fd in covers.neg:
                     covers.prove(fd, pair)
-            for lhs, rhs in resolved:
-                covers.holds(lhs, rhs)
-            if o.depth_first and len(resolved) > o.dfs_ratio * asked:
+            if o.depth_first and len(resolved) > o.dfs_ratio * asked:  # first, so that what it finds spares the levels between
                 some = self._random.sample(resolved, max(1, int(o.dfs_sample * len(resolved))))
                 self._dive(some)
+            for lhs, rhs in resolved:
+                covers.holds(lhs, rhs)
 
     def _dive(self, seeds: list[Fd]) -> None:
-        """Follows valid seeds down to the smallest valid left sides, all siblings of a step in one validation, and records those first."""
-        valid, seen, front = [], set(seeds), list(seeds)
-        while front:
-            steps = {(lhs ^ 1 << i, rhs) for lhs, rhs in front for i in bits(lhs)} - seen
-            seen |= steps
-            known = {fd for fd in steps if self.covers.pos.has_subset(*fd)}
+        """Follows valid seeds down to a smallest valid left side each and records those first.
+
+        A left side loses one column after the other, those of all seeds in one
+        validation, and keeps a loss that leaves it valid: as many steps as columns,
+        where all paths down would be exponentially many. What other paths lead to
+        the walk over the levels finds.
+        """
+        now = {seed: seed[0] for seed in seeds}
+        for i in range(self.spec.m):
+            steps = {(seed, (lhs ^ 1 << i, seed[1])) for seed, lhs in now.items() if lhs >> i & 1}
+            known = {fd for _, fd in steps if self.covers.pos.has_subset(*fd)}
             cands: dict[int, int] = {}
-            for lhs, rhs in steps - known:
+            for lhs, rhs in {fd for _, fd in steps} - known:
                 cands[lhs] = cands.get(lhs, 0) | 1 << rhs
             failing = self.engine.check(cands) if cands else {}
-            front = [fd for fd in steps - known if fd not in failing]
-            valid += front
-        for fd in sorted(valid, key=lambda fd: fd[0].bit_count()):
-            self.covers.holds(*fd)
+            now |= {seed: fd[0] for seed, fd in steps if fd not in failing}
+        for lhs, rhs in sorted({(lhs, seed[1]) for seed, lhs in now.items() if lhs != seed[0]}, key=lambda fd: fd[0].bit_count()):
+            self.covers.holds(lhs, rhs)
 
 
 # Static discovery ------------------------------------------------------------

@@ -51,8 +51,9 @@ LOCAL_DELTA = 200_000
 LOG_ROWS = 50_000
 #: Rows of a cluster up to which the index lists them.
 HOT_CLUSTER = 256
-#: Cells of a run's index in a bucket, on average.
-BUCKET_CELLS = 1 << 20
+#: Cells of a run's index in a bucket, on average, and buckets of a column at most.
+BUCKET_CELLS = 1 << 18
+MAX_BUCKETS = 4096
 #: Rows from touched clusters that a batch brings to the driver at most.
 NEAR_ROWS = 50_000
 #: Left sides whose keys one job looks for.
@@ -189,7 +190,7 @@ class SparkEngine:
             if numbered is None or not any(r.clashes for r in by_attr.values()):
                 break
             self._rename(cells, sizes.where(clash).select("attr", "code", "check"))
-        buckets = [max(1, -(-int(by_attr[i].cells) // self.bucket_cells)) if i in by_attr else 1 for i in range(self.spec.m + 1)]
+        buckets = [min(MAX_BUCKETS, max(1, -(-int(by_attr[i].cells) // self.bucket_cells))) if i in by_attr else 1 for i in range(self.spec.m + 1)]
         bucket = lambda: F.element_at(F.array(*(F.pmod(F.col("code"), F.lit(b)) for b in buckets)), F.col("attr") + 1).cast("long").alias("bucket")
         cold = cells
         some_hot = [i for i, r in by_attr.items() if r.hot]
@@ -207,7 +208,8 @@ class SparkEngine:
         rows = int(max([0, *(r.rows for r in by_attr.values())]))
         if rows:
             self.n = max(self.n, int(stored.agg(F.max("rid")).first()[0]) + 1)
-        self.runs.append({"n": n, "rows": rows, "parts": parts, "buckets": buckets})
+        lines_of = [int(by_attr[i].cells) if i in by_attr else 0 for i in range(self.spec.m + 1)]
+        self.runs.append({"n": n, "rows": rows, "parts": parts, "buckets": buckets, "cells": lines_of})
         self.folder.delete(f"runs/{n}/numbered")
         self.counters["bytes_written"] += self.folder.size(f"runs/{n}")
         self._frame = None
@@ -244,8 +246,9 @@ class SparkEngine:
         """Lines of the index in the buckets of these codes, by column."""
         out = []
         for r in self.runs:
-            paths = {f"{self.folder.path}/runs/{r['n']}/clusters/attr={i}/bucket={c % r['buckets'][i]}" for i, codes in cells.items() for c in codes}
-            self.counters["rows_examined"] += sum(min(r["rows"], self.bucket_cells) for _ in paths) if r["rows"] else 0
+            wanted = {(i, c % r["buckets"][i]) for i, codes in cells.items() for c in codes}
+            self.counters["rows_examined"] += sum(-(-r["cells"][i] // r["buckets"][i]) for i, _ in wanted)
+            paths = [f"{self.folder.path}/runs/{r['n']}/clusters/attr={i}/bucket={b}" for i, b in wanted]
             paths = sorted(p for p in paths if self._there(p))
             if paths:
                 out.append(self.spark.read.schema(self._CLUSTERS).option("basePath", f"{self.folder.path}/runs/{r['n']}/clusters").parquet(*paths))
@@ -618,7 +621,7 @@ class SparkEngine:
         gone.write.parquet(f"{self.folder.path}/runs/{n}/dead")
         dead = self._read(f"{self.folder.path}/runs/{n}/dead", T.StructType([T.StructField("rid", T.LongType())]))
         count = dead.count()
-        self.runs.append({"n": n, "rows": 0, "parts": [], "buckets": [1] * (self.spec.m + 1), "dead": count})
+        self.runs.append({"n": n, "rows": 0, "parts": [], "buckets": [1] * (self.spec.m + 1), "cells": [0] * (self.spec.m + 1), "dead": count})
         held = self.spark.createDataFrame([(r,) for r in self._at], "rid long")  # the driver's rows, of a fixed number
         here = {r.rid for r in dead.join(F.broadcast(held), "rid", "left_semi").collect()}
         self.mem.drop([self._at[r] for r in here])
@@ -692,7 +695,7 @@ class SparkEngine:
             n = self._next_run
             self._next_run += 1
             reduce(DataFrame.union, dead).write.parquet(f"{self.folder.path}/runs/{n}/dead")
-            marks = {"n": n, "rows": 0, "parts": [], "buckets": [1] * (self.spec.m + 1), "dead": sum(r.get("dead", 0) for r in self.runs)}
+            marks = {"n": n, "rows": 0, "parts": [], "buckets": [1] * (self.spec.m + 1), "cells": [0] * (self.spec.m + 1), "dead": sum(r.get("dead", 0) for r in self.runs)}
         else:
             marks = None
         if len(by_size) < 2:

@@ -49,6 +49,30 @@ def wide_star(spark, sf_dir):
     return star, cols, t("lineitem").columns
 
 
+def flagged_orders(spark, sf_dir, flags: int):
+    """Orders with customer, geography, coarse dates and amounts, and whether each of some vector dimensions is far out: most rows agree in most of these columns, as they do in wide real tables."""
+    t = lambda n: table(spark, sf_dir, n)
+    df = geo(t("orders").join(t("customer"), F.col("o_custkey") == F.col("c_custkey")), spark, sf_dir, "c_nationkey")
+    df, parts = date_parts(df, "o_orderdate", "yqmt")
+    far = [(f"e{i}_{'up' if sign > 0 else 'down'}", sign * F.col("embedding")[i] > 0.3) for sign in (1, -1) for i in range(64)][:flags]
+    vectors = t("embeddings")
+    df = df.join(vectors, F.col("o_orderkey") % vectors.count() == F.col("vec_id"))
+    df = df.withColumns({"price_100000": F.floor(F.col("o_totalprice") / 100_000), "acct_sign": F.signum("c_acctbal"), **{n: c.cast("int") for n, c in far}})
+    cols = "o_orderkey o_orderstatus o_orderpriority c_mktsegment c_nationkey n_name n_regionkey r_name".split() + parts + ["price_100000", "acct_sign"] + [n for n, _ in far]
+    return df, cols, ["o_orderkey"]
+
+
+def orders_83(spark, sf_dir):
+    """83 columns, of which 64 are the same in all rows and 3 are first filled by rows that come later, as many columns of wide real tables are."""
+    df, cols, order = flagged_orders(spark, sf_dir, 2)
+    new = {f"empty_{i}": F.lit(None).cast("string") for i in range(64)} | {f"late_{i}": F.when(F.col("o_orderkey") > 4500 + 900 * i, F.col("o_orderkey") % (i + 2)) for i in range(3)}
+    return df.withColumns(new), cols + list(new), order
+
+
+def orders_26(spark, sf_dir):
+    return flagged_orders(spark, sf_dir, 12)
+
+
 def orders_wide(spark, sf_dir):
     """26 columns: orders with customer and geography, date parts, price buckets and remainders."""
     df = geo(table(spark, sf_dir, "orders").join(table(spark, sf_dir, "customer"), F.col("o_custkey") == F.col("c_custkey")), spark, sf_dir, "c_nationkey")
@@ -117,8 +141,9 @@ class Workload:
 WORKLOADS = {
     "W1": Workload(supplier_geo, 62, 1463, 43, 2, "cpu"),
     "W2": Workload(customer_geo, 1600, 10_000, 10, 6, "disease"),
-    "W3": Workload(wide_star, 3655, 5647, 649, 5, "actor"),
-    "W4": Workload(orders_wide, 12_451, 12_614, 961, 0, "single"),
+    "W3": Workload(orders_83, 3655, 5647, 649, 5, "actor"),
+    "W4": Workload(orders_26, 12_451, 12_614, 961, 0, "single"),
+    "W4x": Workload(orders_wide, 12_451, 12_614, 961, 0, "single, derived columns"),
     "W4m": Workload(orders_medium, 12_451, 12_614, 961, 0, "single, 19 columns"),
     "W4n": Workload(orders_narrow, 1245, 2000, 961, 0, "single, narrow"),
     "W5": Workload(lines, 550_000, 25_470, 618, 37, "artist"),
