@@ -7,14 +7,11 @@ from conftest import prose
 from depkeeper.llm import kneser_ney as kn
 
 
-def symbols(text):
-    return [int(x) for x in kn._classes()[np.frombuffer((text or "").encode(), "u1")]]
-
-
 def brute(texts):
-    """p(symbol after three others) by the definition."""
-    counts = [Counter(tuple(s[i : i + 4]) for s in map(symbols, texts) for i in range(len(s) - 3))]
-    for k in (3, 2, 1):
+    """p(byte after four others) by the definition."""
+    texts = [(t or "").encode() for t in texts]
+    counts = [Counter(s[i : i + 5] for s in texts for i in range(len(s) - 4))]
+    for k in (4, 3, 2, 1):
         counts.append(Counter(g[-k:] for g in counts[-1]))
     levels = []
     for c in counts:
@@ -29,8 +26,8 @@ def brute(texts):
 
     def p(g):
         if not g:
-            return 1 / kn.SYMBOLS
-        c, cut, total, left = levels[4 - len(g)]
+            return 1 / 256
+        c, cut, total, left = levels[5 - len(g)]
         rest = p(g[1:])
         if not total[g[:-1]]:
             return rest
@@ -39,20 +36,40 @@ def brute(texts):
     return p
 
 
-def test_model_against_the_definition(make_docs):
-    texts = [prose(i, 40) for i in range(6)] + ["été 12, ünï", None, "", "ab"]
+@pytest.mark.parametrize("known", [kn.KNOWN, 40, 3])
+def test_model_against_the_definition(make_docs, known):
+    """Whatever is decided in the tasks and whatever by joins."""
+    texts = [prose(i, 40) for i in range(6)] + ["été 12, ünï 日本語の文章です", None, "", "ab"]
     model = kn.train(make_docs(list(enumerate(texts))))
     p = brute(texts)
-    assert np.allclose(np.exp2(model.astype("f8")).reshape(-1, kn.SYMBOLS).sum(1), 1, atol=1e-4)
-    docs = make_docs([(1, texts[0]), (2, "zzz | ## qq"), (3, "été"), (4, "abc"), (5, None)])
-    for r in kn.score(docs, model).collect():
-        s = symbols({x.doc_id: x.text for x in docs.collect()}[r.doc_id])
-        each = [-math.log2(p(tuple(s[i : i + 4]))) for i in range(len(s) - 3)]
+    for context in (b"thei", b"zzzz", b" the"):
+        assert sum(p(context + bytes([x])) for x in range(256)) == pytest.approx(1)
+    docs = make_docs([(1, texts[0]), (2, "zzz | ## qq"), (3, "été"), (4, "abc"), (5, None), (6, "日本語"), (7, texts[1] + "!" + texts[2]), (1, texts[0])])
+    by_id = {x.doc_id: (x.text or "").encode() for x in docs.collect()}
+    rows = kn.score(docs, model, known=known).collect()
+    assert len(rows) == 8
+    for r in rows:
+        s = by_id[r.doc_id]
+        each = [-math.log2(p(s[i : i + 5])) for i in range(len(s) - 4)]
         assert r.n_grams == len(each) and (r.bits is None if not each else r.bits == pytest.approx(sum(each) / len(each), rel=1e-4))
 
 
-def test_classes_are_in_bounds():
-    assert kn._classes().max() < kn.SYMBOLS
+def test_verdicts_against_the_definition(spark, make_docs):
+    """Thresholds are quantiles of trusted documents that were not trained on, by language, and verdicts follow."""
+    rows = [(i, prose(i, 60 + i % 40), "a", ["en", "xx"][i % 2]) for i in range(60)] + [(100 + i, "#|%" * (20 + i), "a", "en") for i in range(5)]
+    docs, labels = make_docs(rows), spark.createDataFrame([(i, 1) for i in range(60)], "doc_id long, quality int")
+    held = {r.i for r in spark.range(60).selectExpr("id AS i", f"pmod(xxhash64(id), {kn.FOLDS}) = 0 AS held").where("held").collect()}
+    assert 3 < len(held) < 30
+    p = brute([t for i, t, *_ in rows if i < 60 and i not in held])
+    bits = {i: sum(-math.log2(p(t.encode()[k : k + 5])) for k in range(len(t.encode()) - 4)) / (len(t.encode()) - 4) for i, t, *_ in rows}
+    limit = {}
+    for lang in ("en", "xx"):
+        own = sorted(math.ceil(1000 * bits[i]) / 1000 for i, _, _, l in rows if i in held and l == lang)
+        limit[lang] = own[math.ceil(0.7 * len(own)) - 1]
+    for r in kn.classify(docs, labels, share=0.7).collect():
+        lang = rows[[x[0] for x in rows].index(r.doc_id)][3]
+        assert math.log2(r.perplexity) == pytest.approx(bits[r.doc_id], rel=1e-4) and math.log2(r.threshold) == pytest.approx(limit[lang], abs=2e-3)
+        assert abs(bits[r.doc_id] - limit[lang]) < 2e-3 or r.kept == (bits[r.doc_id] <= limit[lang])
 
 
 def test_odd_documents(spark, make_docs, odd_docs):
@@ -61,7 +78,7 @@ def test_odd_documents(spark, make_docs, odd_docs):
     got = {str(r.doc_id): r for r in kn.classify(docs, labels).collect()}
     assert kn.classify(docs, labels).count() == docs.count()
     assert not got["200"].kept and got["201"].kept and got["4"].kept and got["4"].perplexity is None
-    assert all(got[str(100 + i)].kept for i in range(30))
+    assert sum(got[str(100 + i)].kept for i in range(30)) >= 24
 
 
 def test_held_out_labels(spark):
@@ -69,7 +86,7 @@ def test_held_out_labels(spark):
     train, held = labels.where("doc_id % 2 = 0"), labels.where("doc_id % 2 = 1")
     rows = kn.classify(docs, train).join(held, "doc_id").collect()
     good, bad = [r.kept for r in rows if r.quality == 1], [r.kept for r in rows if r.quality == 0]
-    assert np.mean(good) > 0.98 and np.mean(bad) < 0.45
+    assert np.mean(good) > 0.95 and np.mean(bad) < 0.10
 
 
 def test_empty(spark, make_docs):
