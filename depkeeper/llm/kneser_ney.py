@@ -16,7 +16,7 @@ A document is kept if its perplexity is at most the threshold for its language a
 length class (a power of two): a quantile of trusted documents' perplexities. One
 of ``FOLDS`` trusted documents is kept out of training for that, so the threshold
 is that of text the model has not seen. Classes of fewer than ``FEW`` such
-documents take their language's threshold. Quantiles are exact on perplexities
+documents take their language's median, and how far others exceed theirs. Quantiles are exact on perplexities
 rounded to a thousandth of a bit, from one histogram; all documents count.
 
 Defined results: a null, empty or shorter text than five bytes has no n-gram,
@@ -46,7 +46,7 @@ KNOWN = 1 << 19
 #: Slots of the filters of what is not among them; prime.
 SLOTS = 8_388_593
 #: One of so many trusted documents decides thresholds instead of being trained on.
-FOLDS = 5
+FOLDS = 2
 #: Documents below which a length class has no threshold of its own.
 FEW = 200
 #: Distinct n-grams that a task gathers before it merges its counts.
@@ -154,7 +154,7 @@ class Known:
         others = None
         if rows.num_rows > most:
             slot = F.col(key) % SLOTS
-            words = table.groupBy(F.shiftright(slot, 5).cast("long").alias("w")).agg(F.bit_or(F.shiftleft(F.lit(1).cast("long"), (slot % 32).cast("int"))).alias("b")).toArrow()  # SLOTS / 32 rows at most
+            words = table.groupBy(F.shiftright(slot, 5).cast("long").alias("w")).agg(F.bit_or(F.pow(F.lit(2.0), slot % 32).cast("long")).alias("b")).toArrow()  # SLOTS / 32 rows at most
             bits = np.zeros(SLOTS // 32 + 1, "u4")
             bits[words["w"].to_numpy()] = words["b"].to_numpy().astype("u4")
             others = bits
@@ -289,16 +289,33 @@ def _length_class() -> Column:
     return F.floor(F.log2(F.greatest("n_grams", F.lit(1)))).cast("int")
 
 
-def _quantiles(scored: DataFrame, share: float) -> DataFrame:
-    """(kind, lang, size, docs, limit_bits): the least rounded value that this share of the rows does not exceed: over all (kind 0), by language (1), and by length class too (2)."""
-    bins = scored.where("bits is not null").groupBy("lang", _length_class().alias("size"), F.ceil(F.col("bits") * 1000).cast("long").alias("bin")).agg(F.count("*").alias("n"))
-    none = F.lit(None)
-    every = [(0, none.cast("string"), none.cast("int")), (1, F.col("lang"), none.cast("int")), (2, F.col("lang"), F.col("size"))]
-    bins = bins.select(F.explode(F.array(*(F.struct(F.lit(k).alias("kind"), x.alias("lang"), y.alias("size"), "bin", "n") for k, x, y in every))).alias("x")).select("x.*")
-    both = bins.groupBy("kind", "lang", "size", "bin").agg(F.sum("n").alias("n"))
-    w = W.partitionBy("kind", "lang", "size")  # some thousand bins each
-    ranked = both.withColumn("upto", F.sum("n").over(w.orderBy("bin"))).withColumn("docs", F.sum("n").over(w))
-    return ranked.where(F.col("upto") >= share * F.col("docs")).groupBy("kind", "lang", "size", "docs").agg((F.min("bin") / 1000).alias("limit_bits"))
+def _quantiles(rows: DataFrame, by: list[str], share: float, value: str = "bits") -> DataFrame:
+    """(by, docs, limit): the least rounded value that this share of each group's rows does not exceed."""
+    bins = rows.groupBy(*by, F.ceil(F.col(value) * 1000).cast("long").alias("bin")).agg(F.count("*").alias("n"))
+    w = W.partitionBy(*by)  # some thousand bins each
+    ranked = bins.withColumn("upto", F.sum("n").over(w.orderBy("bin"))).withColumn("docs", F.sum("n").over(w))
+    return ranked.where(F.col("upto") >= share * F.col("docs")).groupBy(*by, "docs").agg((F.min("bin") / 1000).alias("limit"))
+
+
+def _limits(rows: DataFrame, docs: DataFrame, share: float) -> DataFrame:
+    """docs (lang, n_grams, bits) with limit_bits, from the rows that decide thresholds.
+
+    Of the language and length class, if it has ``FEW`` rows; else the language's
+    median and by how much that share of its length class in all languages, or of
+    the language, or of all exceeds its language's median, whichever first has so many.
+    """
+    rows = materialise(rows.where("bits is not null").withColumn("size", _length_class()).withColumn("all", F.lit(0)), "thresholds")
+    middle = materialise(_quantiles(rows, ["lang"], 0.5).select(F.col("lang").alias("of"), F.col("limit").alias("middle")), "medians")
+    over = materialise(rows.join(middle, F.col("lang").eqNullSafe(F.col("of"))).withColumn("over", F.col("bits") - F.col("middle")).drop("of"), "deviations")
+    own = _quantiles(rows, ["lang", "size"], share).where(F.col("docs") >= FEW).select(F.col("lang").alias("l1"), F.col("size").alias("s1"), F.col("limit").alias("own"))
+    by_size = _quantiles(over, ["size"], share, "over").where(F.col("docs") >= FEW).select(F.col("size").alias("s2"), F.col("limit").alias("over_size"))
+    by_lang = _quantiles(over, ["lang"], share, "over").where(F.col("docs") >= FEW).select(F.col("lang").alias("l3"), F.col("limit").alias("over_lang"))
+    every = _quantiles(over, ["all"], share, "over").first()  # one number
+    whole = _quantiles(rows, ["all"], share).first()
+    lit = lambda x: F.lit(x.limit if x else None).cast("double")
+    out = docs.withColumn("size", _length_class()).join(middle, F.col("lang").eqNullSafe(F.col("of")), "left")
+    out = out.join(own, F.col("lang").eqNullSafe(F.col("l1")) & (F.col("size") == F.col("s1")), "left").join(by_size, F.col("size") == F.col("s2"), "left").join(by_lang, F.col("lang").eqNullSafe(F.col("l3")), "left")
+    return out.withColumn("limit_bits", F.coalesce("own", F.col("middle") + F.coalesce("over_size", "over_lang", lit(every)), lit(whole)))
 
 
 def classify(
@@ -313,13 +330,8 @@ def classify(
     # Labels grow with the corpus: a merge join at every size.
     model = train(texts.join((ids.where(~held) if apart else ids).hint("merge"), F.col("key") == F.col("trusted_id"), "left_semi"))
     scored = score(docs, model, id_col, text_col, lang_col, known)
-    limits = materialise(_quantiles(scored.join(ids.where(held) if apart else ids, F.col("doc_id") == F.col("trusted_id"), "left_semi"), share), "perplexity-limits")
-    of = lambda kind: limits.where(F.col("kind") == kind)
-    everyone = of(0).first()  # one number
-    by_lang = of(1).select(F.col("lang").alias("of"), F.col("limit_bits").alias("lang_bits"))
-    by_size = of(2).where(F.col("docs") >= FEW).select(F.col("lang").alias("of2"), F.col("size").alias("of_size"), F.col("limit_bits").alias("size_bits"))
-    rows = scored.join(by_lang, F.col("lang").eqNullSafe(F.col("of")), "left").join(by_size, F.col("lang").eqNullSafe(F.col("of2")) & (_length_class() == F.col("of_size")), "left")
-    limit = F.coalesce("size_bits", "lang_bits", F.lit(everyone.limit_bits if everyone else None).cast("double"))
+    rows = _limits(scored.join(ids.where(held) if apart else ids, F.col("doc_id") == F.col("trusted_id"), "left_semi"), scored, share)
+    limit = F.col("limit_bits")
     return rows.select(
         "doc_id", "lang", "n_grams", F.pow(F.lit(2.0), "bits").alias("perplexity"), F.pow(F.lit(2.0), limit).alias("threshold"), (F.col("bits").isNull() | F.coalesce(F.col("bits") <= limit, F.lit(False))).alias("kept")
     )

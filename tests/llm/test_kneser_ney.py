@@ -62,10 +62,11 @@ def test_verdicts_against_the_definition(spark, make_docs):
     assert 3 < len(held) < 30
     p = brute([t for i, t, *_ in rows if i < 60 and i not in held])
     bits = {i: sum(-math.log2(p(t.encode()[k : k + 5])) for k in range(len(t.encode()) - 4)) / (len(t.encode()) - 4) for i, t, *_ in rows}
-    limit = {}
-    for lang in ("en", "xx"):
-        own = sorted(math.ceil(1000 * bits[i]) / 1000 for i, _, _, l in rows if i in held and l == lang)
-        limit[lang] = own[math.ceil(0.7 * len(own)) - 1]
+    up = lambda x: math.ceil(1000 * x) / 1000
+    of = {lang: sorted(up(bits[i]) for i, _, _, own in rows if i in held and own == lang) for lang in ("en", "xx")}
+    middle = {lang: own[math.ceil(0.5 * len(own)) - 1] for lang, own in of.items()}
+    over = sorted(up(bits[i] - middle[lang]) for i, _, _, lang in rows if i in held)
+    limit = {lang: middle[lang] + over[math.ceil(0.7 * len(over)) - 1] for lang in of}
     for r in kn.classify(docs, labels, share=0.7).collect():
         lang = rows[[x[0] for x in rows].index(r.doc_id)][3]
         assert math.log2(r.perplexity) == pytest.approx(bits[r.doc_id], rel=1e-4) and math.log2(r.threshold) == pytest.approx(limit[lang], abs=2e-3)
