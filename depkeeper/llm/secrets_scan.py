@@ -7,10 +7,11 @@ of the text between them, which splitting by the same pattern gives.
 Weak parts are names of accounts, long mixed strings and endpoints, which alone
 mean little. They are linked within scopes: a part is reported only if parts of
 complementary roles (identifier, secret, endpoint; strong matches count too)
-start within ``SCOPE`` code points. Texts are cut into ranges as wide as the
-scope; each range offers its first and last start by role to itself and to both
-neighbours, and a part meets the one row of its own range, so the interval join
-is linear in the parts.
+are within ``SCOPE`` code points, from the end of one to the start of the other.
+Texts are cut into ranges as wide as the scope; each range keeps the first start
+and the last end by role of the parts that reach into it, and a part meets the
+ranges that it and its scope cover, so the interval join is linear in the parts
+and their lengths.
 
 Defined results: a null text counts as empty; repeated rows are scanned each; an
 empty table gives an empty result; spans are in code points, the end exclusive;
@@ -25,7 +26,7 @@ from pyspark.sql import functions as F
 
 from .common import materialise
 
-#: Code points between the starts of parts that belong together, at most.
+#: Code points between parts that belong together, at most.
 SCOPE = 256
 
 #: The strong patterns, as given.
@@ -78,29 +79,23 @@ def _found(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.monotonically_increasing_id().alias("row"), "doc_id", F.concat(*(F.coalesce(m.cast(kind), none) for m in each)).alias("matches"))
 
 
-def _near(parts: DataFrame) -> DataFrame:
-    """(row, range) -> for each role whether it starts in the range, its last start before and its first start after."""
-    held = parts.groupBy("row", "range", "role").agg(F.min("start").alias("first"), F.max("start").alias("last"))
-    offered = held.select("row", "role", "first", "last", F.explode(F.array(*(F.struct((F.col("range") + d).alias("range"), F.lit(d).alias("side")) for d in (-1, 0, 1)))).alias("to"))
-    out = []
-    for i, role in enumerate(ROLES):
-        at = lambda side, i=i: (F.col("role") == i) & (F.col("to.side") == side)
-        out += [F.max(F.when(at(0), True)).alias(f"{role}_here"), F.max(F.when(at(1), F.col("last"))).alias(f"{role}_before"), F.min(F.when(at(-1), F.col("first"))).alias(f"{role}_after")]
-    return offered.groupBy("row", F.col("to.range").alias("range")).agg(*out)
+def _ranges(first, last, scope: int) -> Column:
+    """The ranges from the one of a code point to that of another."""
+    return F.explode(F.sequence(F.floor(first / scope), F.floor(last / scope)))
 
 
 def link_parts(spans: DataFrame, scope: int = SCOPE) -> DataFrame:
     """(row, kind, start, end) of all matches -> the weak ones whose complementary parts are in scope."""
     role = F.element_at(F.array(*(F.lit(ROLES.index(_ROLE_OF[k])) for k in KINDS)), F.col("kind") + 1)
-    parts = spans.withColumn("role", role).withColumn("range", F.floor(F.col("start") / scope))
-    met = parts.where(F.col("kind") >= 3).join(_near(parts), ["row", "range"])
-    has = {r: F.coalesce(F.col(f"{r}_here"), F.lit(False)) | F.coalesce(F.col(f"{r}_before") >= F.col("start") - scope, F.lit(False)) | F.coalesce(F.col(f"{r}_after") <= F.col("start") + scope, F.lit(False)) for r in ROLES}
-    linked = (
-        F.when(F.col("role") == 0, has["secret"])
-        .when(F.col("role") == 1, has["identifier"] | has["endpoint"])
-        .otherwise(has["identifier"] & has["secret"])
-    )
-    return met.where(linked).select("row", "kind", "start", "end")
+    held = spans.select("row", role.alias("role"), "start", "end", _ranges(F.col("start"), F.col("end") - 1, scope).alias("range"))
+    only = lambda i, c: F.when(F.col("role") == i, F.col(c))
+    near = held.groupBy("row", "range").agg(*(f(only(i, c)).alias(f"{r}_{c}") for i, r in enumerate(ROLES) for f, c in ((F.min, "start"), (F.max, "end"))))
+    weak = spans.where(F.col("kind") >= 3).select("row", "kind", "start", "end", _ranges(F.col("start") - scope, F.col("end") + scope, scope).alias("range"))
+    there = lambda r: F.coalesce((F.col(f"{r}_start") <= F.col("end") + scope) & (F.col(f"{r}_end") >= F.col("start") - scope), F.lit(False))
+    has = weak.join(near, ["row", "range"]).groupBy("row", "kind", "start", "end").agg(*(F.max(there(r)).alias(r) for r in ROLES))
+    own = F.element_at(F.array(*(F.lit(_ROLE_OF[k]) for k in KINDS)), F.col("kind") + 1)
+    linked = F.when(own == "identifier", F.col("secret")).when(own == "secret", F.col("identifier") | F.col("endpoint")).otherwise(F.col("identifier") & F.col("secret"))
+    return has.where(linked).select("row", "kind", "start", "end")
 
 
 def scan(docs: DataFrame, scope: int = SCOPE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
