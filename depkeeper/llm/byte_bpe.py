@@ -221,9 +221,17 @@ def _texts(data: np.ndarray, offsets: np.ndarray) -> list[str]:
 
 
 def encode(docs: DataFrame, vocabulary: Vocabulary, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
-    """(doc_id, columns to keep, n_tokens, ids array<int>) of every row."""
+    """(doc_id, columns to keep, n_tokens, ids array<int>) of every row. A kept column called like one of the others gets underscores until its name is free."""
     shared = _vocabulary(docs.sparkSession, vocabulary)
-    docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), *keep, F.col(text_col))
+    taken = {"doc_id", "n_tokens", "ids"}
+    kept = []
+    for c in keep:
+        name = c
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        kept.append(F.col(c).alias(name))
+    docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), *kept, F.col(text_col))
     schema = T.StructType([*docs.schema.fields[:-1], T.StructField("n_tokens", T.LongType()), T.StructField("ids", T.ArrayType(T.IntegerType()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -6,7 +6,6 @@ Whitespace everywhere in this package is the six ASCII characters 0x20 and
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Iterator
 
@@ -22,19 +21,12 @@ WORD = r"[^\x20\x09-\x0D]+"
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``.
-
-    Where the session names none (tests on one machine), a temporary folder is set.
-    """
+    """The folder that driver and executors share: ``spark.checkpoint.dir``, the session's checkpoint folder, or else the warehouse."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if root:
         return root
-    jsc = spark.sparkContext._jsc.sc()
-    known = jsc.getCheckpointDir()
-    if known.isEmpty():
-        spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="depkeeper-"))
-        known = jsc.getCheckpointDir()
-    return known.get()
+    known = spark.sparkContext._jsc.sc().getCheckpointDir()
+    return known.get() if known.isDefined() else spark.conf.get("spark.sql.warehouse.dir")
 
 
 def fresh_path(spark: SparkSession, name: str) -> str:

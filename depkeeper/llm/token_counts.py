@@ -48,17 +48,14 @@ def context_table(histogram: DataFrame) -> DataFrame:
 
 
 def answers(table: DataFrame, limits: list[int]) -> DataFrame:
-    """(context, docs_over, truncated_tokens, total_tokens) for any context limits, from ``context_table``: a few sums each."""
-    over = F.col("n_tokens") > F.col("context")
-    return (
-        table.withColumn("context", F.explode(F.array(*(F.lit(int(x)).cast("long") for x in limits))))  # the limits asked for are a handful
-        .groupBy("context")
-        .agg(
-            F.sum(F.when(over, F.col("n_docs")).otherwise(0)).alias("docs_over"),
-            F.sum(F.least("n_tokens", "context") * F.col("n_docs")).alias("truncated_tokens"),
-            F.sum(F.col("n_tokens") * F.col("n_docs")).alias("total_tokens"),
-        )
-    )
+    """(context, docs_over, truncated_tokens, total_tokens) for any context limits, occurring or not, looked up in ``context_table``: the row of the least length above a limit has the sums of all longer documents."""
+    total = table.agg(F.max("tokens_at_least").alias("total_tokens"))  # one row
+    asked = F.explode(F.array(*(F.lit(int(x)).cast("long") for x in limits)))  # the limits asked for are a handful
+    over = table.withColumn("context", asked).where(F.col("n_tokens") > F.col("context")).groupBy("context").agg(F.min_by(F.struct("docs_at_least", "tokens_at_least"), "n_tokens").alias("next"))
+    wanted = table.sparkSession.createDataFrame([(int(x),) for x in limits], "context long")
+    docs, tokens = F.coalesce("next.docs_at_least", F.lit(0)), F.coalesce("next.tokens_at_least", F.lit(0))
+    rows = wanted.join(F.broadcast(over), "context", "left").join(F.broadcast(total), F.lit(True)).where("total_tokens is not null")
+    return rows.select("context", docs.alias("docs_over"), (F.col("total_tokens") - tokens + F.col("context") * docs).alias("truncated_tokens"), "total_tokens")
 
 
 def quantile(table: DataFrame, share: float) -> int | None:

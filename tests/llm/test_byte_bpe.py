@@ -63,3 +63,10 @@ def test_long_words_are_merged_alike(library):
 
 def test_empty(make_docs):
     assert byte_bpe.round_trip(make_docs([]), multi_vocabulary()).count() == 0
+
+
+def test_kept_columns_may_have_clashing_names(spark):
+    docs = spark.createDataFrame([(1, "a b", 7, 8, "x"), (2, None, None, 9, "y")], "doc_id long, text string, n_tokens int, ids int, lang string")
+    rows = byte_bpe.encode(docs, multi_vocabulary(), keep=("doc_id", "n_tokens", "ids", "lang")).collect()
+    assert rows[0].asDict().keys() == {"doc_id", "doc_id_", "n_tokens_", "ids_", "lang", "n_tokens", "ids"}
+    assert [(r.doc_id, r.doc_id_, r.n_tokens_, r.ids_, r.lang, r.n_tokens, len(r.ids)) for r in rows] == [(1, 1, 7, 8, "x", 2, 2), (2, 2, None, 9, "y", 0, 0)]
