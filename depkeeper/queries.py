@@ -21,7 +21,7 @@ from .workloads import WORKLOADS, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
-#: Columns that are compared by value, of every table; vectors are left out of the CUBE oracle.
+#: Columns of every table.
 COLUMNS = {
     "region": "r_regionkey r_name",
     "nation": "n_nationkey n_name n_regionkey",
@@ -35,6 +35,7 @@ COLUMNS = {
     "conversations": "conv_id turn role text",
     "pages": "page_id url html",
     "benchmark": "item_id text",
+    "embeddings": "vec_id embedding label",
     "lineitem": "l_orderkey l_partkey l_suppkey l_linenumber l_quantity l_extendedprice l_discount l_tax l_returnflag l_linestatus l_shipdate",
 }
 
@@ -225,6 +226,43 @@ def calendar_fds(spark: SparkSession, sf_dir: str) -> DataFrame:
     return relation.fds_frame(spark, spec, discover_hybrid(spec, SparkEngine(spark, spec, o)).pos)
 
 
+_NESTED = "SELECT event_id, {'t': ts, 'k': event_type} AS at_kind, [user_id, NULL] AS who, CASE WHEN value > 50 THEN [{'v': value}] END AS amounts, {'a': [event_type, NULL], 'b': NULL} AS kind FROM events"
+
+
+def nested_fds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Dependencies among structs, arrays and arrays of structs, with timestamps, nulls inside and null arrays."""
+    e = table(spark, sf_dir, "events")
+    df = e.select(
+        "event_id", F.struct(F.col("ts").alias("t"), F.col("event_type").alias("k")).alias("at_kind"), F.array("user_id", F.lit(None).cast("long")).alias("who"),
+        F.when(F.col("value") > 50, F.array(F.struct(F.col("value").alias("v")))).alias("amounts"), F.struct(F.array("event_type", F.lit(None).cast("string")).alias("a"), F.lit(None).cast("int").alias("b")).alias("kind"),
+    )
+    spec = RelationSpec("nested", tuple(df.columns))
+    return relation.fds_frame(spark, spec, discover_hybrid(spec, SparkEngine(spark, spec, df)).pos)
+
+
+def level_shares(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What share of each level failed or became valid, over a history."""
+    return metrics.level_shares(spark, _maintained("W2s", spark, sf_dir))
+
+
+def search_shares(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What share of the pairs of each round of the violation search broke a dependency."""
+    return metrics.search_shares(spark, _maintained("W2s", spark, sf_dir))
+
+
+def check_one(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Single candidates of orders, each up to its first violation."""
+    spec, engine = _engine(spark, sf_dir, "orders")
+    asked = [(a, b) for a in range(spec.m) for b in range(spec.m) if a != b]
+    return spark.createDataFrame([(spec.columns[a], spec.columns[b], engine.check_one(1 << a, b) is None and validate.check_one(engine.rows, 1 << a, b) is None) for a, b in asked], "lhs string, rhs string, valid boolean")
+
+
+def look_up(method: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Customers by row id, from a hash table of ids or by merging in order."""
+    rows = relation.with_rids(table(spark, sf_dir, "customer"), ["c_custkey"])
+    return validate.look_up(rows, rows.where("rid % 7 = 3"), method).select("rid", "c_custkey", "c_name")
+
+
 def touched_clusters(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How many clusters of each column of customer the last 100 rows touch."""
     spec = spec_of("customer")
@@ -380,6 +418,16 @@ FROM o FULL JOIN n ON o.c_custkey = n.c_custkey WHERE o.c_mktsegment IS DISTINCT
     add("collapse_changes", collapse_changes, f"""WITH {_EVENT_CHANGES}, f AS (SELECT seq // 500 AS batch_id, key AS user_id, arg_min(had, seq) AS had, arg_min(coalesce(before_type, ''), seq) AS was, arg_max(has, seq) AS has, arg_max(event_type, seq) AS now FROM c GROUP BY 1, 2)
 SELECT batch_id, user_id, CASE WHEN had THEN was END AS was, CASE WHEN has THEN now END AS now FROM f WHERE (CASE WHEN had THEN was END) IS DISTINCT FROM (CASE WHEN has THEN now END)""")
     add("window_batches", window_batches, "SELECT strftime(ts, '%Y-%m-%d') AS day, count(*) AS n_changes FROM events GROUP BY 1")
+    add("nested_fds", nested_fds, oracle.minimal_fds(_NESTED, ["event_id", "at_kind", "who", "amounts", "kind"]))
+    add("level_shares", level_shares)
+    add("search_shares", search_shares)
+    one_of = "SELECT '{a}' AS lhs, '{b}' AS rhs, (SELECT max(n) FROM (SELECT count(DISTINCT {b}) AS n FROM orders GROUP BY {a})) = 1 AS valid"
+    add("check_one", check_one, " UNION ALL ".join(one_of.format(a=a, b=b) for a in ords for b in ords if a != b))
+    for method in ("hash", "sorted"):
+        add(f"look_up_{method}", partial(look_up, method), "SELECT rid, c_custkey, c_name FROM (SELECT row_number() OVER (ORDER BY c_custkey) - 1 AS rid, * FROM customer) WHERE rid % 7 = 3")
+    profile = """SELECT '{w}' AS workload, CAST({m} AS INTEGER) AS n_columns, n0 AS n_rows, ops AS n_changes, (SELECT count(*) FROM ({first})) AS fds_first, (SELECT count(*) FROM ({last})) AS fds_last,
+  ops * {i} // 1000 AS inserts, ops * {d} // 1000 AS deletes, ops * {u} // 1000 AS updates FROM (SELECT n0, 1000 * ((n - n0 + {i} - 1) // {i}) AS ops FROM (SELECT n, greatest(1, n * {share} // 1000) AS n0 FROM (SELECT count(*) AS n FROM ({rel}))))"""
+    add("dataset_profiles", experiments.dataset_profiles, " UNION ALL ".join(profile.format(w=w, m=len(_GEO[w][1]), first=oracle.fds_before_history(*_history_args(w)), last=oracle.fds_after_history(*_history_args(w)), rel=_GEO[w][0], share=x.n0, i=x.p_ins, d=x.p_del, u=1000 - x.p_ins - x.p_del) for w, x in ((w, WORKLOADS[w]) for w in ("W1s", "W2s", "W4s", "W6s"))))
     add("geo_rollup", geo_rollup, "SELECT coalesce(n_regionkey, -1) AS n_regionkey, coalesce(n_name, 'all') AS n_name, count(*) AS n_rows, GROUPING_ID(n_regionkey, n_name) AS level FROM nation GROUP BY ROLLUP (nation.n_regionkey, nation.n_name)")
     add("touched_clusters", touched_clusters, " UNION ALL ".join(f"SELECT '{c}' AS attr, count(DISTINCT {c}) AS n_touched FROM (SELECT * FROM customer ORDER BY c_custkey DESC LIMIT 100)" for c in cust))
     for w in ("W1s", "W2s", "W4s"):
