@@ -49,7 +49,7 @@ def test_worked_example_in_steps():
 
 CONFIGS = list(ablation_grid().items()) + [
     ("default", Options()), ("survivors", Options(delete_view="survivors")), ("inserts first", Options(order="inserts_first")), ("pivot", Options(prune="pivot")),
-    ("no search", Options(search="off")), ("eager", Options(switch_ratio=0.0, dfs_ratio=0.0, dfs_sample=1.0, search_stop_ratio=0.0, max_window=5)),
+    ("no search", Options(search="off")), ("all partners", Options(search="all_partners", switch_ratio=0.0)), ("eager", Options(switch_ratio=0.0, dfs_ratio=0.0, dfs_sample=1.0, search_stop_ratio=0.0, max_window=5)),
 ]
 
 
