@@ -27,3 +27,25 @@ def contained(fds: DataFrame, non_fds: DataFrame, missing: int) -> DataFrame:
     lacking = F.size(F.array_except(_parts("lhs"), _parts("_lhs")))
     hits = fds.join(other, (F.col("rhs") == F.col("_rhs")) & (lacking == missing), "left")
     return hits.groupBy("lhs", "rhs").agg(F.count("_rhs").alias("n"))
+
+
+def inverted(cover: DataFrame, m: int, to_negative: bool = True) -> DataFrame:
+    """(lhs, rhs) of the other cover from (lhs long, rhs int), masks of up to 62 columns: right sides are independent, so each is inverted in its own task.
+
+    For covers that outgrow the driver; a right side that no given row has is not in the result.
+    """
+    import pandas as pd
+
+    from ..covers import minimal_transversals
+
+    if m > 62:
+        raise ValueError("masks of one word only")
+
+    def invert(rows: pd.DataFrame) -> pd.DataFrame:
+        rhs = int(rows["rhs"].iloc[0])
+        others = (1 << m) - 1 & ~(1 << rhs)
+        edges = [int(x) if to_negative else others & ~int(x) for x in rows["lhs"]]
+        found = minimal_transversals(edges)
+        return pd.DataFrame({"lhs": [others & ~x if to_negative else x for x in found], "rhs": rhs}, columns=["lhs", "rhs"])
+
+    return cover.groupBy("rhs").applyInPandas(invert, "lhs long, rhs int")

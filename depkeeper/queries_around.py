@@ -147,6 +147,14 @@ def cover_containment(missing: int, spark: SparkSession, sf_dir: str) -> DataFra
     return lattice.contained(pos, neg, missing)
 
 
+def inverted_cover(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Maximal non-dependencies of part from its minimal dependencies, each right side in a task of its own."""
+    spec, engine = _engine(spark, sf_dir, "part")
+    neg = lattice.inverted(spark.createDataFrame(list(discover_hybrid(spec, engine).pos), "lhs long, rhs int"), spec.m)
+    names = F.concat_ws(",", *(F.when(F.col("lhs").bitwiseAND(F.lit(1 << i).cast("long")) > 0, F.lit(c)) for i, c in enumerate(spec.columns)))
+    return neg.select(names.alias("lhs"), F.element_at(F.array(*map(F.lit, spec.columns)), F.col("rhs") + 1).alias("rhs"), F.bit_count("lhs").cast("int").alias("arity"))
+
+
 def grouped_by_reduced(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Balance by customer, name and segment, where the key alone is hashed."""
     spec, engine = _engine(spark, sf_dir, "customer")
@@ -327,6 +335,7 @@ def _registry() -> tuple[dict[str, Query], dict[str, str]]:
         add(f"lattice_{way}", lambda spark, sf, way=way: lattice.lattice_neighbours(spark, 6, way), f"SELECT x AS mask, CAST(bit_count(x) AS INTEGER) AS level, xor(x, b) AS neighbour FROM range(64) t(x), (SELECT CAST(1 << i AS BIGINT) AS b FROM range(6) u(i)) WHERE x & b {sign}")
     for missing in (0, 1):
         add(f"cover_containment_{missing}", partial(cover_containment, missing), _contained_sql(missing))
+    add("inverted_cover", inverted_cover, oracle.maximal_non_fds("SELECT * FROM part", COLUMNS["part"].split()))
     add("grouped_by_reduced", grouped_by_reduced, "SELECT c_custkey, c_name, c_mktsegment, count(*) AS n_rows FROM customer GROUP BY 1, 2, 3")
     rel, cols, _ = _GEO["W1s"]
     no_key = f"picked AS (SELECT lhs, rhs FROM candidates c WHERE lhs > 0 AND (SELECT n FROM sizes WHERE mask = c.lhs) < (SELECT n FROM sizes WHERE mask = {(1 << len(cols)) - 1}) AND valid AND"
