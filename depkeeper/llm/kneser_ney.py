@@ -29,6 +29,7 @@ trusted document, or ones that all fall out of training, both train and decide.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -212,7 +213,7 @@ class Lookup:
         return (self.others[slot >> 5] >> (slot & 31).astype("u4")) & np.uint32(1) == 1
 
 
-_LOOKUPS: dict[int, list[tuple[Lookup, Lookup]]] = {}  # of this worker, by broadcast
+_LOOKUPS: dict[str, list[tuple[Lookup, Lookup]]] = {}  # of this worker, by model
 
 
 def _decide(tables: list[tuple[Lookup, Lookup]], code: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -242,13 +243,15 @@ def score(docs: DataFrame, model: list[Order] | None, id_col: str = "doc_id", te
     """(doc_id, lang, n_grams, bits): bits is the mean of -log2 p over a text's n-grams, null for a text without; written."""
     tables = [(Known.of(o.probs, "code", "logp", known), Known.of(o.backs, "context", "logb", known)) for o in model or ()]
     whole = all(t.others is None for pair in tables for t in pair)
-    shared = docs.sparkSession.sparkContext.broadcast(tables)
+    shared = docs.sparkSession.sparkContext.broadcast([[(t.keys, t.values, t.others) for t in pair] for pair in tables])
+
+    name = uuid.uuid4().hex
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if id(shared) not in _LOOKUPS:
+        if name not in _LOOKUPS:
             _LOOKUPS.clear()
-            _LOOKUPS[id(shared)] = [(Lookup(p), Lookup(b)) for p, b in shared.value]
-        lookups = _LOOKUPS[id(shared)]
+            _LOOKUPS[name] = [(Lookup(Known(*p)), Lookup(Known(*b))) for p, b in shared.value]
+        lookups = _LOOKUPS[name]
         for batch in batches:
             for a, b, data, offsets in text_chunks(batch.column(2), 1 << 20):
                 ok, n = _inside(offsets, ORDER, len(data))
@@ -319,7 +322,7 @@ def _limits(rows: DataFrame, docs: DataFrame, share: float) -> DataFrame:
 
 
 def classify(
-    docs: DataFrame, labels: DataFrame, share: float = 0.995, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", trusted: str = "quality = 1", known: int = KNOWN,
+    docs: DataFrame, labels: DataFrame, share: float = 0.99, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", trusted: str = "quality = 1", known: int = KNOWN,
 ) -> DataFrame:
     """One row per document: doc_id, lang, n_grams, perplexity, threshold, kept. share: the quantile of trusted documents."""
     ids = labels.where(trusted).select(F.col(id_col).cast("long").alias("trusted_id")).where("trusted_id is not null").distinct()
