@@ -17,7 +17,7 @@ from .maintain import Options, ablation_grid, bootstrap, discover_hybrid, discov
 from .operators import validate
 from .relation import RelationSpec
 from .sources import changes
-from .workloads import WORKLOADS, table
+from .workloads import EMPTY, WORKLOADS, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -435,6 +435,10 @@ SELECT batch_id, user_id, CASE WHEN had THEN was END AS was, CASE WHEN has THEN
     for w in ("W1s", "W2s", "W4s", "W6s"):
         add(f"maintained_fds_{w.lower()}", partial(maintained_fds, w, 100), oracle.fds_after_history(*_history_args(w)))
         add(f"maintained_on_spark_{w.lower()}", partial(maintained_on_spark, w, 100), s[f"maintained_fds_{w.lower()}"])
+    wide = oracle.fds_after_history(*_history_args("W1s"), width=len(_GEO["W1s"][1]) + EMPTY)
+    wide += f" UNION ALL SELECT '' AS lhs, 'empty_' || i AS rhs, CAST(0 AS INTEGER) AS arity FROM range({EMPTY}) t(i)"
+    add("maintained_fds_wide", partial(maintained_fds, "W1w", 100), wide)
+    add("maintained_on_spark_wide", partial(maintained_on_spark, "W1w", 100), wide)
     for w in ("W1s", "W2s"):
         add(f"maintained_non_fds_{w.lower()}", partial(maintained_non_fds, w), oracle.fds_after_history(*_history_args(w), maximal=True))
     before, after = oracle.fds_before_history(*_history_args("W1s")), s["maintained_fds_w1s"]

@@ -31,6 +31,17 @@ def supplier_geo(spark, sf_dir):
     return geo(table(spark, sf_dir, "supplier"), spark, sf_dir, "s_nationkey"), cols, ["s_suppkey"]
 
 
+#: Empty columns of the wide relation; with them its masks have more than one word.
+EMPTY = 63
+
+
+def supplier_wide(spark, sf_dir):
+    """Suppliers with their geography and 63 columns that no row fills."""
+    df, cols, order = supplier_geo(spark, sf_dir)
+    new = {f"empty_{i}": F.lit(None).cast("string") for i in range(EMPTY)}
+    return df.withColumns(new), cols + list(new), order
+
+
 def customer_geo(spark, sf_dir):
     cols = "c_custkey c_name c_nationkey c_acctbal c_mktsegment n_name n_regionkey r_name".split()
     return geo(table(spark, sf_dir, "customer"), spark, sf_dir, "c_nationkey"), cols, ["c_custkey"]
@@ -152,6 +163,7 @@ WORKLOADS = {
     "W2l": Workload(customer_geo, 1600, 361_828, 10, 6, "disease, all its changes"),
     "W6l": Workload(events, 1054, 98_946, 1000, 0, "claims, all events"),
     "W1s": Workload(supplier_geo, 620, None, 43, 2),
+    "W1w": Workload(supplier_wide, 620, None, 43, 2),
     "W2s": Workload(customer_geo, 970, None, 10, 6),
     "W4s": Workload(orders_narrow, 900, None, 961, 0),
     "W6s": Workload(events, 900, None, 1000, 0),
