@@ -161,6 +161,44 @@ def test_short_texts_meet_wherever_the_edit_is(make_docs):
     assert {x.doc_id: x.component_id for x in similar_groups(make_docs(rows)).collect()} == want
 
 
+def signed(x):
+    return x - (1 << 64) if x >> 63 else x
+
+
+def test_similar_texts_are_looked_for_by_fingerprint_blocks(spark, monkeypatch):
+    r = random.Random(11)
+    prints = [r.getrandbits(64) for _ in range(200)]
+    for x in prints[:100]:
+        flipped = r.sample(range(64), r.randrange(15))
+        prints.append(x ^ sum(1 << b for b in flipped))
+    own = spark.createDataFrame([(i, signed(x), 100) for i, x in enumerate(prints)], "id long, sim long, size long")
+    apart = {(i, j): (prints[i] ^ prints[j]).bit_count() for j in range(300) for i in range(j)}
+    for agreeing in (2, 3):
+        monkeypatch.setattr(simhash, "_agreeing", lambda n: agreeing)
+        got = {(x.a, x.b) for x in simhash.fingerprint_pairs(own, 0.8).collect()}
+        assert {p for p, n in apart.items() if n <= simhash.APART} <= got <= {p for p, n in apart.items() if n <= simhash.LOOSE}
+
+
+def test_fingerprints_alone_find_near_copies(make_docs):
+    """Without the second keys, so what is found is found by the fingerprints' blocks."""
+    r = random.Random(12)
+    rows = []
+    for k in range(100):
+        text = " ".join(own_words(r, 200))
+        rows += [(10 * k, text), (10 * k + 1, edited(text, 0.005, k)), (10 * k + 2, edited(text, 0.4, k))]
+    docs = make_docs(rows).select(F.col("doc_id").alias("id"), "text")
+    shared = docs.sparkSession.sparkContext.broadcast(simhash.frequent_shingles(docs, 5, "id", "text"))
+    prints = docs.mapInArrow(simhash._print_keys(5, 0.8, shared), simhash.PRINTS)
+    words = {d: t.split() for d, t in rows}
+    for x in prints.collect():
+        held = [xxhash.xxh64_intdigest(" ".join(words[x.id][i : i + 5]).encode(), 42) for i in range(len(words[x.id]) - 4)]
+        assert x.sim == signed(sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in held) > len(held)))
+    prints = prints.withColumn("keys", F.array().cast("array<long>"))
+    links = simhash.similar_links(prints, simhash._nodes(prints, 2), docs, 5, 0.8)
+    got = {(x.a, x.b) for x in links.collect()}
+    assert got <= {(10 * k, 10 * k + 1) for k in range(100)} and len(got) >= 95
+
+
 def test_one_of_each_group_stays(make_docs):
     text = prose(9, 300)
     docs = make_docs([(5, text), (3, edited(text, 0.005, 1)), (8, prose(10, 300)), (None, text), (11, None), (12, " ")])
