@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import drop_table, materialise
+from .common import drop_table, materialise_small
 
 
 def _large_star(links: DataFrame) -> DataFrame:
@@ -32,13 +32,13 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
 
     Links may repeat, run either way or join a node to itself; an empty table gives an empty result.
     """
-    now = materialise(links.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u <> v").distinct(), "links")
+    now = materialise_small(links.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u <> v").distinct(), "links")
     known = None
     while True:
         state = now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
         if state == known:
             return now.select(F.col("u").alias("node"), F.col("v").alias("component")).union(now.select(F.col("v"), F.col("v")).distinct())
         known = state
-        after = materialise(_small_star(_large_star(now)), "links")
+        after = materialise_small(_small_star(_large_star(now)), "links")
         drop_table(now)
         now = after

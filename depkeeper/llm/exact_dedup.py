@@ -19,7 +19,7 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import fresh_path, materialise, spare_names
+from .common import fresh_path, materialise_small, spare_names
 
 #: Runs of whitespace other than a single space: only these have to be replaced.
 _RUN = r"[\x09-\x0D][\x20\x09-\x0D]*|\x20[\x20\x09-\x0D]+"
@@ -62,13 +62,13 @@ class DigestIndex:
         the text) and kept. A second run over the same batch keeps nothing, as its
         texts are known by then; an append that failed leaves the index as it was.
         """
-        seen = materialise(
+        seen = materialise_small(
             docs.select(F.col(id_col).cast("long").alias("id"), F.unhex(text_digest(F.col(text_col))).alias("digest"), F.monotonically_increasing_id().alias("row")),
             "digests",
         )
         first = F.struct(F.col("id").isNull().alias("no_id"), "id", "row")
-        groups = materialise(seen.groupBy("digest").agg(F.min(first).alias("first"), F.count("*").alias("group_size")), "digest-groups")
-        known = materialise(groups.select("digest").join(self.rows().hint("merge"), "digest"), "digests-known")
+        groups = materialise_small(seen.groupBy("digest").agg(F.min(first).alias("first"), F.count("*").alias("group_size")), "digest-groups")
+        known = materialise_small(groups.select("digest").join(self.rows().hint("merge"), "digest"), "digests-known")
         fresh = groups.join(self.rows().hint("merge"), "digest", "left_anti")
         fresh.select("digest", F.col("first.id").alias("keep_id")).repartition(self.buckets, "digest").sortWithinPartitions("digest").write.insertInto(self.name)
         decided = groups.join(known.withColumn("was", F.lit(True)), "digest", "left")

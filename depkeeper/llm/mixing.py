@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import materialise, spare_names
+from .common import materialise_small, spare_names
 
 #: Hex digits of the seeded hash that name a range of the sampling order: 3 make 4,096 ranges a source.
 RANGE_DIGITS = 3
@@ -69,9 +69,9 @@ def plan_repeats(sized: DataFrame, weights: DataFrame | None = None, max_epochs:
 
     weights: (source, weight), else 1, 2, 3 in turn.
     """
-    units = materialise(sized.groupBy("doc_id", "source", "size").agg(F.count("*").alias("n")).withColumn("place", _order(seed, F.col("doc_id"))), "mix-units")
+    units = materialise_small(sized.groupBy("doc_id", "source", "size").agg(F.count("*").alias("n")).withColumn("place", _order(seed, F.col("doc_id"))), "mix-units")
     units = units.withColumn("words", F.col("size") * F.col("n")).withColumn("part", F.substring("place", 1, RANGE_DIGITS))
-    parts = materialise(units.groupBy("source", "part").agg(F.sum("words").alias("part_words")), "mix-parts")
+    parts = materialise_small(units.groupBy("source", "part").agg(F.sum("words").alias("part_words")), "mix-parts")
     sources = parts.groupBy("source").agg(F.sum("part_words").alias("source_size"))
     if weights is None:
         sources = cycled_weights(sources)

@@ -73,6 +73,25 @@ def test_components_of_a_long_chain(spark):
     assert got == dict.fromkeys(range(n), 0) | {1000: 1000, 1001: 1000}
 
 
+def test_small_tables_are_few_files(spark, make_docs):
+    """However many partitions a shuffle has: each file starts processes."""
+    held = {"spark.sql.shuffle.partitions": "40", "spark.sql.adaptive.coalescePartitions.enabled": "false"}
+    before = {k: spark.conf.get(k) for k in held}
+    try:
+        for k, v in held.items():
+            spark.conf.set(k, v)
+        found = components(spark.range(300).select(F.col("id").alias("a"), (F.col("id") - F.col("id") % 3).alias("b")))
+        assert found.where("component <> node - node % 3").isEmpty() and found.count() == 300
+        found = simhash.materialise_small(found, "found")
+        cores = spark.sparkContext.defaultParallelism
+        assert len(found.inputFiles()) <= cores and found.count() == 300
+        links = components(found.select(F.col("node").alias("a"), F.col("component").alias("b")))
+        assert len(links.inputFiles()) <= cores
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+
+
 def edited(text, share, seed):
     r = random.Random(seed)
     words = text.split()
