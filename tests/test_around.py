@@ -53,6 +53,15 @@ def test_lattice_and_containment(spark):
     assert rows(lattice.contained(fds, non, 1)) == [("", "d", 0), ("a,b", "c", 2)]
 
 
+def test_right_sides_without_a_row_are_inverted(spark):
+    none = spark.createDataFrame([], "lhs long, rhs int")
+    assert rows(lattice.inverted(none, 3), "rhs") == [(0b110, 0), (0b101, 1), (0b011, 2)]
+    assert rows(lattice.inverted(none, 3, to_negative=False), "rhs") == [(0, 0), (0, 1), (0, 2)]
+    some = spark.createDataFrame([(0b010, 0), (0, 2)], "lhs long, rhs int")  # b -> a, and c is constant
+    assert rows(lattice.inverted(some, 3), "rhs") == [(0b100, 0), (0b101, 1)]
+    assert rows(lattice.inverted(lattice.inverted(some, 3), 3, to_negative=False), "rhs") == [(0b010, 0), (0, 2)]
+
+
 def test_touched_columns(spark):
     spec = RelationSpec("r", ("k", "a", "b"))
     row = "struct<k: long, a: string, b: string>"
