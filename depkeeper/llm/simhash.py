@@ -57,7 +57,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import drop_table, materialise, materialise_small, mix64, spare_names, text_chunks
+from .common import drop_table, giving_back, materialise, materialise_small, mix64, spare_names, text_chunks
 
 #: A block that more different fingerprints share is split up instead of joined with itself.
 HOT_BLOCK = 64
@@ -190,7 +190,7 @@ def _counted(width: int):
                 h, n = np.unique(np.concatenate(sets), return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(h.view("i8")), pa.array(n)], ["h", "n"])
 
-    return run
+    return giving_back(run)
 
 
 def frequent_shingles(docs: DataFrame, width: int, id_col: str, text_col: str) -> tuple[np.ndarray, np.ndarray]:
@@ -240,7 +240,7 @@ def _print_keys(width: int, similarity: float, shared):
                 counted = pa.ListArray.from_arrays(pa.array(np.arange(len(sizes) + 1, dtype="i4") * SLICES), pa.array(np.concatenate(slices).astype("i4")))
                 yield pa.RecordBatch.from_arrays([*cols, counted], ["id", "f0", "f1", "sim", "size", "keys", "slices"])
 
-    return run
+    return giving_back(run)
 
 
 def _shingle_sets(width: int):
@@ -252,7 +252,7 @@ def _shingle_sets(width: int):
                 ends = np.cumsum([0, *map(len, sets)]).astype("i4")
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(sets).view("i8")))], ["node", "held"])
 
-    return run
+    return giving_back(run)
 
 
 def _may_be_similar(size_a: str, size_b: str, slices_a: str, slices_b: str, similarity: float) -> Column:
